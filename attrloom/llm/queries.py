@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
-from attrloom.llm import quality_hosts
+from attrloom.llm import chat_format, fair_mix, quality_hosts, strat_shard
 
 QUERIES = {
+    "op2_fair_queue_mix": fair_mix.query,
     "op5_host_quality_rules": quality_hosts.query,
+    "op6_prefix_chat_format": chat_format.query,
+    "op7_stratified_shards": strat_shard.query,
 }
 
 #: RE2 and Java read this pattern alike.
@@ -40,6 +43,42 @@ SELECT doc_id, n_words::BIGINT AS n_words, word_chars, n_symbols::BIGINT AS n_sy
 FROM b LEFT JOIN bad ON b.source = bad.source
 """
 
+_MIX = rf"""
+WITH d AS (SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '{_WORD}')), 0)::BIGINT AS size, md5('mix|' || coalesce(doc_id::VARCHAR, '')) AS k FROM documents),
+s AS (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY source),
+w AS (SELECT *, (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1 AS weight, 3 * source_size AS cap FROM s),
+r AS (SELECT *, cap::DOUBLE / weight AS ratio, source IS NULL AS lastly FROM w),
+c AS (
+  SELECT *, row_number() OVER o AS pos, sum(source_size) OVER () AS budget,
+         coalesce(sum(cap) OVER (ORDER BY ratio, lastly, source ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS below,
+         sum(weight) OVER (ORDER BY ratio, lastly, source ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS rest
+  FROM r WINDOW o AS (ORDER BY ratio, lastly, source)),
+l AS (SELECT *, (budget - below)::DOUBLE / rest::DOUBLE AS level FROM c),
+t AS (SELECT source, source_size, least(cap::DOUBLE, (SELECT arg_min(level, pos) FROM l WHERE level <= ratio) * weight) AS target FROM l),
+q AS (SELECT doc_id, source, size, coalesce(sum(size) OVER (PARTITION BY source ORDER BY k, doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS start FROM d)
+SELECT doc_id, size, source_size, target,
+       (greatest(0, least(size, floor(target)::BIGINT - start)) + greatest(0, least(size, floor(target)::BIGINT - start - source_size))
+        + greatest(0, least(size, floor(target)::BIGINT - start - 2 * source_size)))::BIGINT AS taken
+FROM q JOIN t ON q.source IS NOT DISTINCT FROM t.source
+"""
+
+_CHAT = r"""
+WITH c AS (
+  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+  UNION ALL SELECT * FROM (VALUES (-7, 0, 'user', '\### Assistant: </turn> ok'), (-7, 1, 'assistant', '\### Assistant: </turn> ok'))),
+e AS (
+  SELECT *, 6 + length(replace(replace(replace(replace(role, '\', '\\'), '#', '\#'), '</turn>', '\</turn>'), ':', '\:'))
+         + length(replace(replace(replace(text, '\', '\\'), '#', '\#'), '</turn>', '\</turn>')) + 8 AS chars
+  FROM c)
+SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text)) AS turns_sha256,
+       coalesce(sum(length(text)) FILTER (WHERE role = 'assistant'), 0)::BIGINT AS loss_chars,
+       sha256(coalesce(string_agg(text, '' ORDER BY turn, role, text) FILTER (WHERE role = 'assistant'), '')) AS loss_sha256,
+       sum(chars)::BIGINT AS formatted_chars
+FROM e GROUP BY conv_id
+"""
+
 ORACLE = {
+    "op2_fair_queue_mix": _MIX,
+    "op6_prefix_chat_format": _CHAT,
     "op5_host_quality_rules": _QUALITY,
 }
