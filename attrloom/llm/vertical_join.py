@@ -41,7 +41,7 @@ SATURATE = 1 << 20
 BLOCK = 4096
 BITMAP_WORDS = 16  # 1,024 parity bits
 #: Proven bounds: ids up to this many are broadcast (16 bytes each), shown rows up to this many meet in one part.
-BROADCAST_IDS, PART_ROWS, FLUSH_ROWS = 2_000_000, 2_000_000, 4_000_000
+BROADCAST_IDS, PART_ROWS, FLUSH_ROWS = 2_000_000, 4_000_000, 4_000_000
 
 
 def doc_sets(column: pa.Array, words: Words) -> Iterator[tuple[int, np.ndarray]]:
@@ -224,33 +224,34 @@ def _compatible(n, bits, only, i, others):
 
 
 def _proposals(first_round: bool):
-    """Reads bucket members sorted by bucket; gives pairs ``(a, b)``, each once a task."""
+    """Reads bucket members sorted by bucket; gives proposals ``(a, array of b)``, each pair once a task."""
 
     def bucket(rows, sent):
         block, sid, comp = rows["block"], rows["sid"], rows["comp"]
         left = block == 0
-        out_a, out_b = [], []
+        out = []
         if first_round:
             near = _compatible(rows["n"], rows["bits"], rows["only"], 0, np.arange(len(sid)))
             near[0] = False
-            out_a.append(np.full(near.sum(), sid[0]))
-            out_b.append(sid[near])
+            out.append((int(sid[0]), sid[near]))
         else:
             whole = left.all()  # a diagonal block: members meet each other; else those of the left meet the right
             names, inv = np.unique(comp, return_inverse=True)
             if len(names) == 1:
-                return np.empty((0, 2), np.int64)
+                return []
             largest = np.argmax(np.bincount(inv))
             todo = np.flatnonzero(inv != largest) if whole else np.flatnonzero(left)
             for i in todo:
                 other = np.flatnonzero((inv != inv[i]) if whole else (~left & (inv != inv[i])))
                 near = other[_compatible(rows["n"], rows["bits"], rows["only"], i, other)] if len(other) else other
-                out_a.append(np.full(len(near), sid[i]))
-                out_b.append(sid[near])
-        a, b = np.concatenate(out_a), np.concatenate(out_b)
-        pairs = [p for p in zip(np.minimum(a, b).tolist(), np.maximum(a, b).tolist(), strict=True) if p not in sent]
-        sent.update(pairs)
-        return np.array(pairs, np.int64).reshape(-1, 2)
+                out.append((int(sid[i]), sid[near]))
+        rows = []
+        for a, b in out:
+            pairs = [y for y in b.tolist() if (min(a, y), max(a, y)) not in sent]
+            sent.update((min(a, y), max(a, y)) for y in pairs)
+            if pairs:
+                rows.append((a, pairs))
+        return rows
 
     def run(batches):
         sent: set = set()
@@ -264,10 +265,10 @@ def _proposals(first_round: bool):
             if len(rows["sid"]) < 2:
                 return None
             rows["bits"] = np.frombuffer(b"".join(t.column("bits").to_pylist()), np.uint64).reshape(-1, BITMAP_WORDS)
-            pairs = bucket(rows, sent)
+            lists = bucket(rows, sent)
             if len(sent) > 1_000_000:
                 sent.clear()
-            return _table(a=pairs[:, 0].copy(), b=pairs[:, 1].copy()) if len(pairs) else None
+            return _table(a=pa.array([a for a, _ in lists], pa.int64()), bs=pa.array([b for _, b in lists], pa.list_(pa.int64()))) if lists else None
 
         now = None
         for batch in batches:
@@ -350,12 +351,18 @@ def linked_sets(docs: DataFrame, sets: DataFrame, text: str = "text", key: str =
         df = df.withColumn("at", F.explode(grid)).select("h", F.col("at.i").alias("i"), F.col("at.j").alias("j"), (F.col("own") != F.col("at.i")).cast("int").alias("block"), "sid", "comp", "n", "only", "bits")
         return df.repartition("h", "i", "j").sortWithinPartitions("h", "i", "j", "block", "sid")
 
-    schema = "a long, b long"
+    def proposed(comps: DataFrame | None) -> DataFrame:
+        """Distinct pairs ``a < b``. Lists are merged before they are laid out: one pair may meet in many buckets."""
+        lists = members(comps).mapInArrow(_proposals(comps is None), "a long, bs array<long>")
+        merged = lists.groupBy("a").agg(F.array_distinct(F.flatten(F.collect_list("bs"))).alias("bs"))
+        pairs = merged.select("a", F.explode("bs").alias("b"))
+        return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
     nodes = dense.select("sid", F.coalesce("rep", F.lit(2**63 - 1)).alias("label"))
-    first = saved(members(None).mapInArrow(_proposals(True), schema).distinct())
+    first = saved(proposed(None))
     links = saved(count_overlaps(first, dense))
     comps = components(nodes, links)
-    rest = members(comps).mapInArrow(_proposals(False), schema).distinct().join(first, ["a", "b"], "left_anti")
+    rest = proposed(comps).join(first, ["a", "b"], "left_anti")
     more = saved(count_overlaps(rest, dense))
     return components(nodes, links.union(more)) if more.limit(1).count() else comps
 
