@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
-from attrloom.llm import chat_format, decontam, fair_mix, quality_hosts, secret_novelty, strat_shard, vertical_join
+from attrloom.llm import chat_format, class_lm, decontam, fair_mix, license_scan, quality_hosts, secret_novelty, strat_shard, template_extract, vertical_join
 
 QUERIES = {
+    "op1_equivalence_class_extract": template_extract.query,
     "op2_fair_queue_mix": fair_mix.query,
+    "op3_tfidf_license_scan": license_scan.query,
     "op4_wand_decontamination": decontam.query,
     "op5_host_quality_rules": quality_hosts.query,
     "op6_prefix_chat_format": chat_format.query,
     "op7_stratified_shards": strat_shard.query,
+    "op8_class_bigram_lm": class_lm.query,
     "op9_zstd_secret_novelty": secret_novelty.query,
     "op10_vertical_ngram_join": vertical_join.query,
 }
