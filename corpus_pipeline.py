@@ -1,10 +1,11 @@
-"""The corpus pipeline: each stage works on what the one before it kept."""
+"""The corpus pipeline: quality rules, one document of each group of near copies, benchmark decontamination, the mixture
+and its shards. Each stage works on what the one before it kept; all but the last return the columns of ``documents``."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from attrloom.llm import quality_hosts
+from attrloom.llm import decontam, fair_mix, quality_hosts, strat_shard, vertical_join
 from attrloom.llm.common import read, saved
 
 
@@ -13,7 +14,27 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return quality_hosts.kept_documents(docs)
 
 
-STAGES = [("quality", quality)]
+def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of linked documents the one with the smallest id stays."""
+    return vertical_join.one_each(docs)
+
+
+def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold a benchmark item go."""
+    return decontam.clean_documents(docs, read(spark, sf_dir, "benchmark"))
+
+
+def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The mixture to target weights, as whole documents; some of them repeat, up to three times."""
+    return fair_mix.mixture(docs)
+
+
+def shard(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The mixture in eight shards, with each document's shard and slot."""
+    return strat_shard.sharded_documents(docs)
+
+
+STAGES = [("quality", quality), ("near_copies", near_copies), ("decontaminate", decontaminate), ("mix", mix), ("shard", shard)]
 
 #: Near copies and benchmark scores have no SQL form; tests hold the stages against brute force.
 ORACLE_SQL = None
