@@ -41,7 +41,7 @@ SATURATE = 1 << 20
 BLOCK = 4096
 BITMAP_WORDS = 16  # 1,024 parity bits
 #: Proven bounds: ids up to this many are broadcast (16 bytes each), shown rows up to this many meet in one part.
-BROADCAST_IDS, PART_ROWS, FLUSH_ROWS = 2_000_000, 4_000_000, 4_000_000
+BROADCAST_IDS, PART_ROWS, FLUSH_ROWS = 2_000_000, 1_000_000, 2_000_000
 
 
 def doc_sets(column: pa.Array, words: Words) -> Iterator[tuple[int, np.ndarray]]:
@@ -112,14 +112,39 @@ def _shown(n_parts: int):
     return run
 
 
-def _shared_counts(table: pa.Table) -> pa.Table:
-    """For one part: how many shingles each set shows that another set shows too."""
+def _shared_counts(n_parts: int):
+    """For one part: how many shingles each set shows that another set shows too, as arrays for each class of sets."""
+
+    def run(table: pa.Table) -> pa.Table:
+        ids, c = _counts(table)
+        group = ids % n_parts
+        order = np.argsort(group, kind="stable")
+        ids, c, group = ids[order], c[order], group[order]
+        cuts = np.searchsorted(group, np.arange(n_parts + 1))
+        rows = [(g, ids[a:b].tobytes(), c[a:b].tobytes()) for g, (a, b) in enumerate(zip(cuts, cuts[1:], strict=False)) if b > a]
+        return pa.table({"group": pa.array([r[0] for r in rows], pa.int64()), "sids": pa.array([r[1] for r in rows], pa.binary()), "cs": pa.array([r[2] for r in rows], pa.binary())})
+
+    return run
+
+
+def _enough(classes: pa.Table, counts: pa.Table) -> pa.Table:
+    """The sets of a class that share enough of what they show to have a link."""
+    if not counts.num_rows:
+        return classes.slice(0, 0).select(["rep", "sid", "n"])
+    ids, inv = np.unique(np.concatenate([np.frombuffer(b, np.int64) for b in counts.column("sids").to_pylist()]), return_inverse=True)
+    total = np.bincount(inv, np.concatenate([np.frombuffer(b, np.int64) for b in counts.column("cs").to_pylist()]), len(ids))
+    sid, n = classes.column("sid").to_numpy(), classes.column("n").to_numpy()
+    at = np.minimum(np.searchsorted(ids, sid), len(ids) - 1)
+    return classes.filter(pa.array((ids[at] == sid) & (16 * total[at] > n))).select(["rep", "sid", "n"])
+
+
+def _counts(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
     blobs = [np.frombuffer(b, np.int64) for b in table.column("sid").to_pylist()]
     sid = np.concatenate(blobs)
     if table.column("part")[0].as_py() < 0:
         c = np.concatenate([np.frombuffer(b, np.int64) for b in table.column("h").to_pylist()])
         ids, inv = np.unique(sid, return_inverse=True)
-        return pa.table({"sid": ids, "c": np.bincount(inv, c, len(ids)).astype(np.int64)})
+        return ids, np.bincount(inv, c, len(ids)).astype(np.int64)
     h = np.concatenate([np.frombuffer(b, np.uint64) for b in table.column("h").to_pylist()])
     order = np.lexsort((sid, h))
     h, sid = h[order], sid[order]
@@ -129,7 +154,7 @@ def _shared_counts(table: pa.Table) -> pa.Table:
     first = np.flatnonzero(np.concatenate(([True], h[1:] != h[:-1]))) if len(h) else np.empty(0, np.int64)
     size = np.diff(np.append(first, len(h)))
     ids, c = np.unique(sid[np.repeat(size > 1, size) & (sid != 0)], return_counts=True)
-    return pa.table({"sid": ids, "c": c.astype(np.int64)})
+    return ids, c.astype(np.int64)
 
 
 def _laid_out(batches):
@@ -323,8 +348,9 @@ def linked_sets(docs: DataFrame, sets: DataFrame, text: str = "text", key: str =
     shown = classes.agg(F.sum("n").alias("s")).first()["s"] or 0
     n_parts = 1 + int(shown) // 3 // PART_ROWS
     rows = docs.select(F.col(text).alias("text")).mapInArrow(_shown(n_parts), "part long, h binary, sid binary")
-    counts = rows.repartition(n_parts + 1 if n_parts < 12 else n_parts, "part").groupBy("part").applyInArrow(_shared_counts, "sid long, c long").groupBy("sid").agg(F.sum("c").alias("c"))
-    left = saved(classes.join(counts, "sid").where("16 * c > n").select("rep", "sid", "n"))
+    counts = rows.repartition(n_parts + 1 if n_parts < 12 else n_parts, "part").groupBy("part").applyInArrow(_shared_counts(n_parts), "group long, sids binary, cs binary")
+    grouped = classes.select(F.expr(f"pmod(sid, {n_parts})").alias("group"), "rep", "sid", "n").groupBy("group")
+    left = saved(grouped.cogroup(counts.groupBy("group")).applyInArrow(_enough, "rep long, sid long, n long"))
     n_left = left.count()
     if n_left < 2:
         return None
