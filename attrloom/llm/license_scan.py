@@ -9,7 +9,7 @@ own take that of the nearest directory above them that has one, by joins on path
 Edge cases. Null and empty texts: no licence of their own, but they inherit. Null paths: nothing to inherit. Ties: the
 larger score, then the licence's name; of two licence files in one directory, the larger score, then the smaller path.
 Repeated rows: each has its own result, by a row number given at the scan. Very long texts are scanned whole. No rows: no rows. Extra columns
-are not read.
+pass through in ``file``, whatever their names.
 """
 
 from __future__ import annotations
@@ -71,11 +71,12 @@ def sentence_licenses(sentences: DataFrame) -> DataFrame:
 
 
 def scanned(files: DataFrame) -> DataFrame:
-    """``files(path, text, ...)`` to their rows without the text, and ``own_license``, ``own_score``, ``is_license_file``,
-    ``license`` and ``inherited``."""
-    rest = [c for c in files.columns if c not in ("path", "text")]
+    """``files(path, text, ...)`` to ``file`` (a struct of the other columns), ``path``, ``own_license``, ``own_score``,
+    ``is_license_file``, ``license`` and ``inherited``."""
+    rest = [F.col(f"`{c}`") for c in files.columns if c not in ("path", "text")]
+    file = F.struct(*rest).alias("file") if rest else F.lit(None).cast("string").alias("file")
     cues = F.filter(F.split("text", SENTENCE_END, -1), lambda s: s.rlike(CUE))
-    df = files.select(*rest, "path", F.monotonically_increasing_id().alias("row"), F.size(words(F.col("text"))).alias("n"), F.when(F.col("text").rlike(CUE), cues).otherwise(F.array().cast("array<string>")).alias("cues"))
+    df = files.select(file, "path", F.monotonically_increasing_id().alias("row"), F.size(words(F.col("text"))).alias("n"), F.when(F.col("text").rlike(CUE), cues).otherwise(F.array().cast("array<string>")).alias("cues"))
     df = saved(df)
     marked = df.where(F.size("cues") > 0).select("row", F.explode("cues").alias("sentence"))
     found = saved(sentence_licenses(marked.select("sentence").distinct()))
@@ -92,10 +93,10 @@ def scanned(files: DataFrame) -> DataFrame:
     asks = df.where("own_license is null and path is not null").select("row", F.posexplode(above).alias("depth", "folder"))
     near = asks.join(covered, "folder").groupBy("row").agg(F.max_by("from_folder", "depth").alias("from_folder"))
     df = df.join(near, "row", "left")
-    return df.select(*rest, "path", "own_license", "own_score", "is_license_file", F.coalesce("own_license", "from_folder").alias("license"), (F.col("own_license").isNull() & F.col("from_folder").isNotNull()).alias("inherited"))
+    return df.select("file", "path", "own_license", "own_score", "is_license_file", F.coalesce("own_license", "from_folder").alias("license"), (F.col("own_license").isNull() & F.col("from_folder").isNotNull()).alias("inherited"))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
     """Documents as files: their source and language are the folders."""
     path = F.concat_ws("/", F.coalesce("source", F.lit("none")), F.coalesce("lang", F.lit("none")), F.concat(F.col("doc_id").cast("string"), F.lit(".txt")))
-    return scanned(read(spark, sf_dir, "documents").select("doc_id", path.alias("path"), "text"))
+    return scanned(read(spark, sf_dir, "documents").select("doc_id", path.alias("path"), "text")).select("file.doc_id", "*").drop("file")

@@ -407,9 +407,15 @@ def joined(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFram
 
 
 def one_each(docs: DataFrame) -> DataFrame:
-    """The documents without those whose group has one of a smaller id; of repeated ids, rows without a group stay."""
-    groups = joined(docs).where("component_id < doc_id").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(groups, docs["doc_id"] == groups["_gone"], "left_anti")
+    """The documents without those whose group has one of a smaller id; of rows that repeat an id and its text one stays.
+    Rows without an id stay, as no decision can name them."""
+    groups = saved(joined(docs))
+    gone = groups.where("component_id < doc_id").select(F.col("doc_id").alias("_gone")).distinct()
+    left = docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")
+    if groups.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").limit(1).count():
+        again = left.where("doc_id is not null").dropDuplicates(["doc_id", "text"])
+        left = again.unionByName(left.where("doc_id is null"))
+    return left
 
 
 def query(spark, sf_dir: str) -> DataFrame:
