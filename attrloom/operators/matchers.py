@@ -189,8 +189,9 @@ def propagate_signatures(rows: list[tuple[list[str], int]], mu=(1.0, 1.0, 0.01),
 def propagate(spark: SparkSession, index: DataFrame, **how) -> DataFrame:
     """``(node_id, label, score)`` of all attributes: two shuffles of distinct values, then rounds on signatures."""
     sigs = saved(signatures(index))
-    if (n := index.select("attr_id").distinct().count()) > MOST_ATTRIBUTES or sigs.count() > 50 * MOST_ATTRIBUTES:
-        raise ValueError(f"{n} attributes and their signatures are too many for the driver; use propagate_frames")
+    size = sigs.select(F.explode("attrs").alias("a")).agg(F.countDistinct("a").alias("attrs"), F.count("*").alias("cells")).first()
+    if size["attrs"] > MOST_ATTRIBUTES or size["cells"] > 500 * MOST_ATTRIBUTES:
+        raise ValueError(f"{size['attrs']} attributes and their signatures are too many for the driver; use propagate_frames")
     rows = [(r["attrs"], r["n_values"]) for r in sigs.orderBy("attrs").collect()]
     return spark.createDataFrame(propagate_signatures(rows, **how), "node_id string, label string, score double")
 

@@ -247,7 +247,7 @@ def stacked(s, d):
 
 
 def averaged(s, d):
-    return matchers.averaged(_both(s, d), ["meta", "jaccard"]).withColumn("confidence", F.round("confidence", 6))
+    return matchers.averaged(_both(s, d), ["meta", "jaccard"]).withColumn("confidence", F.round("confidence", 9))
 
 
 def accuracy_of_average(s, d):
@@ -351,6 +351,66 @@ def incremental_alignment(s, d):
     return s.createDataFrame([("first", first.n_comparisons), ("second", more.n_comparisons), ("again", again.n_comparisons)], "view string, n_comparisons long")
 
 
+def _session(s, d):
+    return workloads.feedback_session(s, d, 10, 4)
+
+
+def averaged_costs(s, d):
+    """Mean cost of each association edge over all feedback steps, beside its last cost."""
+    x = _session(s, d)
+    rows = []
+    for e in x.edges:
+        edge = x.graph.edges[e]
+        rows.append((edge.a, edge.b, sum(edge.cost(w) for w in x.history) / len(x.history), edge.cost(x.graph.weights)))
+    return s.createDataFrame(rows, "a string, b string, mean_cost double, last_cost double")
+
+
+def pruned_edges(s, d):
+    """Precision and recall of what is left under a range of cost thresholds."""
+    edges = averaged_costs(s, d).select("a", "b", F.col("mean_cost").alias("cost")).cache()
+    truth, out = metrics.gold(s), None
+    for t in (1.0, 2.0, 3.0, 4.0, 6.0, 8.0, 12.0):
+        row = metrics.prf(metrics.pruned(edges, t), truth).withColumn("threshold", F.lit(t))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def scoped_sameness(s, d):
+    """Whether a view's best trees are the same after scoped and after exhaustive alignment of each new source."""
+    full, scores, _ = workloads.full_graph(s, d)
+    match, rows = workloads.table_matcher(scores), []
+    for t in range(len(workloads.TRIALS)):
+        c = workloads.calibrate(full, t)
+        for new in workloads.TRIALS[t][1]:
+            found = []
+            for scoped in (True, False):
+                q = c.query.copy()
+                q.add_node(new, "relation", new)
+                for a in full.attributes_of(new):
+                    q.add_node(a, "attribute", new)
+                    q.add_edge(a, new, "contain")
+                if scoped:
+                    aligners.view_scoped(q, new, c.terminals, c.alpha, match)
+                else:
+                    aligners.exhaustive(q, new, match)
+                found.append(kbest(q, c.terminals, 5))
+            rows.append((t + 1, new, metrics.same_topk(*found)))
+    return s.createDataFrame(rows, "trial int, new_source string, same boolean")
+
+
+def edge_features(s, d):
+    """Features of the correction graph's association edges, as rows."""
+    g, edges, _ = workloads.correction_graph(s, d)
+    return s.createDataFrame([(e, f, x) for e in edges for f, x in g.edges[e].features], "edge_id string, feature string, value double")
+
+
+def learned_prior(s, d):
+    """Relations by the prior that feedback gives them, for each trial."""
+    full, _, _ = workloads.full_graph(s, d)
+    rows = [(t + 1, r, float(p)) for t in range(len(workloads.TRIALS)) for r, p in sorted(workloads.calibrate(full, t).prior.items())]
+    return s.createDataFrame(rows, "trial int, relation string, p double")
+
+
 METHODS = {
     "flagship_ranked_view": flagship,
     "catalog_nodes": catalog_nodes,
@@ -407,6 +467,11 @@ METHODS = {
     "comparisons_filtered": filtered_counts,
     "relation_rank": relation_rank,
     "incremental_alignment": incremental_alignment,
+    "averaged_costs": averaged_costs,
+    "pruned_edges": pruned_edges,
+    "scoped_sameness": scoped_sameness,
+    "edge_features": edge_features,
+    "learned_prior": learned_prior,
     "workload_introductions": introductions,
     "workload_strategy_means": workloads.strategy_times,
     "workload_scaling": workloads.scaling,
@@ -531,7 +596,7 @@ ORACLE = {
     "propagation_alignments": f"""SELECT node_id AS new_attr, label AS old_attr, 'prop' AS matcher, round(score, 9) AS confidence, rank FROM (
       SELECT *, row_number() OVER (PARTITION BY node_id ORDER BY round(score, 12) DESC, label)::INT AS rank FROM ({_PROP}) WHERE node_id <> label AND (split_part(node_id, '.', 1) <> split_part(label, '.', 1) OR label = '(none)')) WHERE rank <= 2 AND label <> '(none)'""",
     "matchers_stacked": f"SELECT a, b, round(max(confidence) FILTER (WHERE matcher = 'meta'), 6) AS meta, round(max(confidence) FILTER (WHERE matcher = 'jaccard'), 6) AS jaccard FROM ({_TWO}) GROUP BY ALL",
-    "matchers_averaged": f"SELECT a, b, round(confidence, 6) AS confidence FROM ({_MEAN})",
+    "matchers_averaged": f"SELECT a, b, round(confidence, 9) AS confidence FROM ({_MEAN})",
     "accuracy_averaged": _prf(_MEAN),
     **{f"accuracy_metadata_y{y}": _prf(_undirected(f"SELECT * EXCLUDE rank FROM ({_top(_CONFIDENT, y)})")) for y in (1, 2, 5)},
     **{f"accuracy_overlap_y{y}": _prf(_undirected(f"SELECT * EXCLUDE rank FROM ({_top(_OVER, y)})")) for y in (1, 2, 5)},

@@ -19,3 +19,21 @@ def test_feedback_is_worked_in_order(spark, tmp_path):
     seen = []
     assert streams.feedback_stream(spark, str(tmp_path / "in"), lambda m: seen.append(m["step"])) == 3
     assert seen == [1, 2, 3]
+
+
+def test_listing_sinks_and_sql(spark, sf, tmp_path):
+    from attrloom import sql
+    from attrloom.sources import listing, sinks
+
+    got = {r["source"]: r["format"] for r in listing.listed(spark, sf).collect()}
+    assert got["region"] == "parquet" and len(got) == 14
+    df = spark.read.parquet(f"{sf}/orders.parquet")
+    sinks.write_partitioned(df, f"{tmp_path}/p", "o_orderstatus", files=2)
+    assert spark.read.parquet(f"{tmp_path}/p").count() == df.count()
+    sinks.snapshot(df, f"{tmp_path}/v", 1)
+    sinks.snapshot(df.limit(3), f"{tmp_path}/v", 2)
+    assert sinks.latest(spark, f"{tmp_path}/v").count() == 3
+    sql.register(spark, sf)
+    assert spark.sql("SELECT * FROM top_trees('region', 'orders', 2)").count() == 2
+    assert {r[0] for r in spark.sql("SELECT * FROM near_relations('region', 1.5)").collect()} == {"region", "nation"}
+    assert spark.sql("SELECT count(*) FROM nodes").first()[0] == 54
