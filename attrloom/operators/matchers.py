@@ -188,7 +188,12 @@ def propagate_signatures(rows: list[tuple[list[str], int]], mu=(1.0, 1.0, 0.01),
 
 def propagate(spark: SparkSession, index: DataFrame, **how) -> DataFrame:
     """``(node_id, label, score)`` of all attributes: two shuffles of distinct values, then rounds on signatures."""
-    sigs = saved(signatures(index))
+    return propagate_from(spark, signatures(index), **how)
+
+
+def propagate_from(spark: SparkSession, sigs: DataFrame, **how) -> DataFrame:
+    """The same from a table of signatures."""
+    sigs = saved(sigs)
     size = sigs.select(F.explode("attrs").alias("a")).agg(F.countDistinct("a").alias("attrs"), F.count("*").alias("cells")).first()
     if size["attrs"] > MOST_ATTRIBUTES or size["cells"] > 500 * MOST_ATTRIBUTES:
         raise ValueError(f"{size['attrs']} attributes and their signatures are too many for the driver; use propagate_frames")

@@ -44,6 +44,29 @@ def signatures(index: DataFrame, min_degree: int = 2) -> DataFrame:
     return sets.groupBy("attrs").agg(F.count("*").alias("n_values"))
 
 
+def hashed_signatures(spark: SparkSession, sf_dir: str, relations: list[str], policy: str = "integral", accession: dict[str, str] | None = None, min_degree: int = 2) -> DataFrame:
+    """The same table as ``signatures(value_index(...))`` without building texts: values are 64-bit hashes of their typed
+    form, attributes are numbers in the order of their names, so the two shuffles carry twelve bytes a row."""
+    accession = accession or {}
+    listed = [(a, r, n, c) for a, r, n, c in attributes(spark, sf_dir, relations) if c in POLICIES[policy] or a in accession]
+    names = sorted(a for a, _, _, _ in listed)
+    typed = {"int": lambda x: x.cast("long"), "real": lambda x: x.cast("decimal(28,6)"), "time": lambda x: F.date_trunc("second", x.cast("timestamp")), "text": F.trim}
+
+    def cell(a: str, n: str, c: str):
+        value = F.xxhash64(F.lit(accession[a]), F.col(n).cast("string")) if a in accession else F.xxhash64(F.lit(c), typed[c](F.col(n)))
+        return F.struct(F.lit(names.index(a)).alias("a"), F.when(F.col(n).isNotNull(), value).alias("v"))
+
+    frames = []
+    for r in relations:
+        cells = [cell(a, n, c) for a, rel, n, c in listed if rel == r]
+        if cells:
+            frames.append(load(spark, sf_dir, r).select(F.explode(F.array(*cells)).alias("c")).select("c.a", "c.v"))
+    df = reduce(DataFrame.unionByName, frames).where("v is not null").distinct()
+    sets = df.groupBy("v").agg(F.sort_array(F.collect_list("a")).alias("s")).where(F.size("s") >= min_degree)
+    name = F.array(*map(F.lit, names))
+    return sets.groupBy("s").agg(F.count("*").alias("n_values")).select(F.transform("s", lambda i: F.get(name, i)).alias("attrs"), "n_values")
+
+
 def incidence(index: DataFrame, min_degree: int = 2) -> DataFrame:
     """Edges of the attribute-value graph after pruning values of low degree."""
     many = index.groupBy("value_key").agg(F.count("*").alias("degree")).where(F.col("degree") >= min_degree)

@@ -208,7 +208,7 @@ def propagation(**how):
     policy = how.pop("policy", "integral")
 
     def run(s, d):
-        return _rounded(matchers.propagate(s, _index(s, d, policy), **how))
+        return _rounded(matchers.propagate_from(s, values.hashed_signatures(s, d, GOLD9, policy), **how))
 
     return run
 
@@ -224,8 +224,16 @@ def propagation_accession(s, d):
     return _rounded(workloads.propagation_labels(s, d, GOLD9, "drop", True))
 
 
+def propagation_of_index(s, d):
+    return _rounded(matchers.propagate(s, _index(s, d)))
+
+
+def hashed_signatures(s, d):
+    return values.hashed_signatures(s, d, GOLD9).select(F.array_join("attrs", ",").alias("attrs"), "n_values")
+
+
 def propagation_alignments(s, d):
-    return matchers.to_alignments(matchers.propagate(s, _index(s, d)), 2).withColumn("confidence", F.round("confidence", 9))
+    return matchers.to_alignments(matchers.propagate_from(s, values.hashed_signatures(s, d, GOLD9)), 2).withColumn("confidence", F.round("confidence", 9))
 
 
 def walk_sample(s, d):
@@ -440,7 +448,9 @@ METHODS = {
     "overlap_matcher_top2": overlap_matcher,
     "sketch_overlaps": sketch_overlaps,
     "incidence_size": incidence_size,
+    "hashed_signatures": hashed_signatures,
     "propagation_3_rounds": propagation(),
+    "propagation_of_index": propagation_of_index,
     "propagation_1_round": propagation(max_iter=1),
     "propagation_numbers_dropped": propagation(policy="drop"),
     "propagation_all_numbers": propagation(policy="all"),
@@ -586,7 +596,9 @@ ORACLE = {
     "overlap_evidence": f"SELECT a, b, shared, n_a, n_b, round(jaccard, 9) AS jaccard, round(containment, 9) AS containment FROM ({_EVIDENCE})",
     "overlap_matcher_top2": f"SELECT new_attr, old_attr, matcher, round(confidence, 9) AS confidence, rank FROM ({_top(_OVER, 2)})",
     "incidence_size": f"SELECT count(DISTINCT attr_id) AS attributes, count(DISTINCT value_key) AS shared_values, count(*) AS edges FROM (SELECT attr_id, value_key FROM ({_INDEX}) QUALIFY count(*) OVER (PARTITION BY value_key) >= 2)",
+    "hashed_signatures": f"SELECT array_to_string(attrs, ',') AS attrs, count(*) AS n_values FROM ({_SETS}) GROUP BY 1",
     "propagation_3_rounds": _prop(),
+    "propagation_of_index": _prop(),
     "propagation_1_round": _prop(iterations=1),
     "propagation_numbers_dropped": _prop(policy="drop"),
     "propagation_all_numbers": _prop(policy="all"),
