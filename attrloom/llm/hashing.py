@@ -15,7 +15,7 @@ _M = np.uint64
 _R = _M(0x9E3779B97F4A7C15 | 5)  # odd: it has an inverse modulo 2**64
 _RINV = _M(pow(int(_R), -1, 1 << 64))
 _Q = [_M(x) for x in (0xD6E8FEB86659FD93, 0xA5CB9243F1ED0E5B, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5)]
-PIECE = 2_000_000
+PIECE = 1_000_000
 
 
 def mix64(x: np.ndarray) -> np.ndarray:

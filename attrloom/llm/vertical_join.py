@@ -41,7 +41,7 @@ SATURATE = 1 << 20
 BLOCK = 4096
 BITMAP_WORDS = 16  # 1,024 parity bits
 #: Proven bounds: ids up to this many are broadcast (16 bytes each), shown rows up to this many meet in one part.
-BROADCAST_IDS, PART_ROWS, FLUSH_ROWS = 2_000_000, 1_000_000, 2_000_000
+BROADCAST_IDS, PART_ROWS, FLUSH_ROWS = 2_000_000, 1_000_000, 1_000_000
 
 
 def doc_sets(column: pa.Array, words: Words) -> Iterator[tuple[int, np.ndarray]]:
