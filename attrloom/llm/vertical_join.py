@@ -40,6 +40,7 @@ FRAGMENTS = 4
 SATURATE = 1 << 20
 BLOCK = 4096
 BITMAP_WORDS = 16  # 1,024 parity bits
+UNNAMED = 2**62  # labels from here on stand for classes without an id
 #: Proven bounds: ids up to this many are broadcast (16 bytes each), shown rows up to this many meet in one part.
 BROADCAST_IDS, PART_ROWS, FLUSH_ROWS = 2_000_000, 1_000_000, 1_000_000
 
@@ -333,10 +334,10 @@ def components(nodes: DataFrame, links: DataFrame) -> DataFrame:
     now = saved(nodes.select("sid", F.col("label").alias("comp")))
     while True:
         near = both.join(now.withColumnRenamed("sid", "b"), "b").groupBy("a").agg(F.min("comp").alias("near")).withColumnRenamed("a", "sid")
-        new = now.join(near, "sid", "left").select("sid", F.least("comp", F.coalesce("near", "comp")).alias("comp"), F.col("comp").alias("old"))
-        jump = new.groupBy(F.col("old").alias("comp")).agg(F.min("comp").alias("to")).where("to < comp")
-        new = new.select("sid", "comp", "old").join(jump, "comp", "left").select("sid", F.coalesce("to", "comp").alias("comp"), "old")
-        new = saved(new)
+        new = saved(now.join(near, "sid", "left").select("sid", F.least("comp", F.coalesce("near", "comp")).alias("comp"), F.col("comp").alias("old")))
+        # written, so that its size is known: broadcast when small, else a join whose hot labels Spark splits
+        jump = saved(new.groupBy(F.col("old").alias("comp")).agg(F.min("comp").alias("to")).where("to < comp"))
+        new = saved(new.join(jump, "comp", "left").select("sid", F.coalesce("to", "comp").alias("comp"), "old"))
         if not new.where("comp < old").limit(1).count():
             return new.select("sid", "comp")
         now = new.select("sid", "comp")
@@ -384,13 +385,18 @@ def linked_sets(docs: DataFrame, sets: DataFrame, text: str = "text", key: str =
         pairs = merged.select("a", F.explode("bs").alias("b"))
         return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
-    nodes = dense.select("sid", F.coalesce("rep", F.lit(2**63 - 1)).alias("label"))
+    nodes = dense.select("sid", F.coalesce("rep", F.lit(UNNAMED) + F.shiftrightunsigned("sid", 2)).alias("label"))
     first = saved(proposed(None))
     links = saved(count_overlaps(first, dense))
     comps = components(nodes, links)
     rest = proposed(comps).join(first, ["a", "b"], "left_anti")
     more = saved(count_overlaps(rest, dense))
-    return components(nodes, links.union(more)) if more.limit(1).count() else comps
+    if not more.limit(1).count():
+        return comps
+    # components that the new links join; only they are walked again
+    ends = more.join(comps.toDF("a", "ca"), "a").join(comps.toDF("b", "cb"), "b").where("ca != cb")
+    met = components(comps.select(F.col("comp").alias("sid"), F.col("comp").alias("label")).distinct(), ends.select(F.col("ca").alias("a"), F.col("cb").alias("b")).distinct())
+    return comps.join(met.toDF("comp", "to"), "comp").select("sid", F.col("to").alias("comp"))
 
 
 def joined(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
@@ -399,7 +405,7 @@ def joined(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFram
     comps = linked_sets(docs, sets, text, key)
     names = sets.where("n > 0").groupBy("sid").agg(F.min("doc_id").alias("rep"))
     if comps is not None:
-        comps = comps.withColumn("comp", F.nullif("comp", F.lit(2**63 - 1)))
+        comps = comps.withColumn("comp", F.when(F.col("comp") < UNNAMED, F.col("comp")))
         names = names.join(comps, "sid", "left").select("sid", F.coalesce("comp", "rep").alias("rep"))
     df = sets.join(saved(names), "sid", "left")
     component = F.when(F.col("n") > 0, F.col("rep")).otherwise(F.col("doc_id"))

@@ -205,6 +205,14 @@ def test_near_copies_in_small_blocks(spark, monkeypatch):
     assert got == brute_components(rows)
 
 
+def test_near_copies_without_ids(spark):
+    rng = random.Random(13)
+    one, two, three = (prose(rng, 80) for _ in range(3))
+    rows = [(None, one), (None, one + " tail"), (None, two), (None, two + " tail"), (5, three), (None, three + " tail")]
+    got = [(r["doc_id"], r["component_id"]) for r in vertical_join.joined(docs(spark, [(i, t, "s") for i, t in rows])).collect()]
+    assert sorted(got, key=repr) == sorted([(None, None)] * 4 + [(5, 5), (None, 5)], key=repr)
+
+
 # ---- 4 ---------------------------------------------------------------------------------------------------------------
 
 
