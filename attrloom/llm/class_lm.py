@@ -1,11 +1,14 @@
 """Language-model scores by a class-based bigram model, with exchange clustering.
 
 A word's probability is that of its class after the class before it, times the word's share of its class. Words that
-make up at least ``FREQUENT`` of all training tokens (so at most ``1 / FREQUENT`` words) are put in ``CLASSES`` classes
-by exchange: words move, one at a time, to the class that raises the likelihood most, until none moves. All other words
-have too few neighbours to be moved by them and fall in classes by the size of their count; the end of a text is a class
-of its own. Shares of a class are counts less a discount, and what the discounts free is the probability of a word that
-training did not see. Transitions are smoothed towards the classes' own shares.
+make up at least ``FREQUENT`` of all training tokens, and the ``SEEDS`` most frequent ones in any case, seed ``CLASSES``
+classes by exchange on the driver: words move, one at a time, to the class that raises the likelihood most, until none moves.
+All other words start in classes by the size of their count. From there every word of the training texts, however rare,
+is exchanged among all classes in distributed sweeps: its counts beside each class are summed over all blocks, and it
+moves to the class that makes them likeliest under the classes as they were. Sweeps go on until no word moves or the
+likelihood rises by less than ``GAIN`` a token. The end of a text is a class of its own. Shares of a class are counts
+less a discount, and what the discounts free is the probability of a word that training did not see; after such a word
+comes what comes after words seen once. Transitions are smoothed towards the classes' own shares.
 
 All counts are exact and cover all training texts. Texts are read once, into blocks of bounded size: a block has its
 distinct words, with their counts, and its texts as numbers of those words. Words travel to be summed, a row for each
@@ -19,17 +22,20 @@ own. A null id counts as the empty text under the checksum. Ties in clustering:
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from attrloom.llm.common import read, saved, shared_dir
+from attrloom.llm.common import dropped, read, saved, shared_dir
 from attrloom.llm.hashing import Words, bounds, pieces
 
 FOLDS, HELD_OUT = 7, 2
 FREQUENT = 2.5e-4
-CLASSES, SWEEPS = 64, 12
+CLASSES, SEEDS = 64, 512
+#: Nats a training token that a distributed sweep is to add for another one to follow.
+GAIN = 1e-3
 BANDS = 40
 PRIOR = 5.0
 BLOCK_BYTES = 16_000_000
@@ -99,7 +105,7 @@ def _totals(batches):
         first = np.concatenate(([True], w[1:] != w[:-1]))
         at = np.flatnonzero(first)
         total = np.add.reduceat(c, at)
-        return pa.RecordBatch.from_pydict({"w": w, "block": block, "c": np.repeat(total, np.diff(np.append(at, len(w)))), "first": first})
+        return pa.RecordBatch.from_pydict({"w": w, "block": block, "c": np.repeat(total, np.diff(np.append(at, len(w)))), "first": first, "cls": np.full(len(w), -1, np.int16), "moved": np.zeros(len(w), bool)})
 
     for batch in batches:
         if not batch.num_rows:
@@ -115,25 +121,212 @@ def _totals(batches):
         yield sums(*tail)
 
 
-def _encoder(frequent: np.ndarray, discount: float):
-    """Blocks with the totals of their words, to texts as class symbols with the sums that need the totals."""
-    order = np.argsort(frequent)
-    ranked = frequent[order]
-    unseen = len(frequent) + BANDS
+class Start:
+    """Symbols that words have before the distributed sweeps: frequent words their own, others one for the size of their
+    count, then a word not seen, and the end. ``of`` are the symbols' classes."""
+
+    def __init__(self, frequent: np.ndarray) -> None:
+        self.order = np.argsort(frequent)
+        self.ranked = frequent[self.order]
+        self.free = len(frequent)
+        self.size = self.free + BANDS + 2
+        self.of = np.arange(self.size)
+
+    def symbols(self, w: np.ndarray, c: np.ndarray) -> np.ndarray:
+        out = np.where(c > 0, self.free + np.minimum(BANDS - 1, np.log2(np.maximum(c, 1)).astype(np.int64)), self.size - 2)
+        if self.free:
+            at = np.minimum(np.searchsorted(self.ranked, w), self.free - 1)
+            out = np.where(self.ranked[at] == w, self.order[at], out)
+        return np.where(w == int(END), self.size - 1, out)
+
+    def classes(self, w: np.ndarray, c: np.ndarray, cls: np.ndarray) -> np.ndarray:
+        """Classes of words: by their symbols where no sweep has set them."""
+        return np.where(cls >= 0, cls, self.of[self.symbols(w, c)])
+
+
+def _lookup(right: pa.Table, start: Start):
+    """Totals and classes of a block's words, by name."""
+    w, c, cls = (right.column(k).to_numpy() for k in ("w", "c", "cls"))
+    sort = np.argsort(w)
+    w, c, cls = w[sort], c[sort], cls[sort]
+    cls = start.classes(w, c, cls)
+
+    def of(names: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        at = np.searchsorted(w, names)
+        return c[at], cls[at]
+
+    return of
+
+
+def _trained(row: dict, cls: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of a block's training texts, one after the other: the tokens, their classes, and the classes before and after."""
+    n, held = np.array(row["n"], np.int64), np.array(row["held"], bool)
+    tokens = np.frombuffer(row["tokens"], np.uint32)[np.repeat(~held, n)].astype(np.int64)
+    now = cls[tokens]
+    # each text ends with the end, which also stands before the first
+    before, after = np.empty_like(now), np.empty_like(now)
+    if len(now):
+        before[0], before[1:] = now[-1], now[:-1]
+        after[-1], after[:-1] = now[0], now[1:]
+    return tokens, now, before, after
+
+
+def _pairs(start: Start):
+    """Bigrams of symbols, a block at a time."""
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        of, out = _lookup(right, start), []
+        for row in left.to_pylist():
+            _, cls = of(np.frombuffer(row["words"], np.int64))
+            _, now, before, _ = _trained(row, cls)
+            out.append(np.unique(before * start.size + now, return_counts=True))
+        k, n = (np.concatenate(x) for x in zip(*out, strict=True)) if out else (np.empty(0, np.int64),) * 2
+        return pa.table({"k": pa.array(k, pa.int64()), "n": pa.array(n, pa.int64())})
+
+    return run
+
+
+_COUNT_BITS = np.int64(40)
+
+
+def _contexts(start: Start, m: int):
+    """For each word of a block, how often each class stands before and after it: numbers of a side and a class, above
+    ``_COUNT_BITS`` bits of count. The end has the block's bigrams of classes instead."""
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        of, out = _lookup(right, start), []
+        for row in left.to_pylist():
+            names = np.frombuffer(row["words"], np.int64)
+            c, cls = of(names)
+            tokens, now, before, after = _trained(row, cls)
+            end = int(np.flatnonzero(names == int(END))[0])
+            table = np.bincount(before * m + now, minlength=m * m).astype(np.int64)
+            inner = tokens != end
+            key = tokens[inner] * (2 * m)
+            k, n = np.unique(np.concatenate((key + before[inner], key + m + after[inner])), return_counts=True)
+            word = k // (2 * m)
+            data = ((k % (2 * m)) << _COUNT_BITS) | n
+            at = int(np.searchsorted(word, end))
+            data = np.concatenate((data[:at], table, data[at:]))
+            sizes = np.bincount(word, minlength=len(names))
+            sizes[end] = len(table)
+            offsets = np.concatenate(([0], np.cumsum(sizes * 8))).astype(np.int32)
+            out.append(
+                pa.table(
+                    {
+                        "w": names,
+                        "block": np.full(len(names), row["block"], np.int64),
+                        "c": c,
+                        "cls": cls.astype(np.int16),
+                        "beside": pa.Array.from_buffers(pa.binary(), len(names), [None, pa.py_buffer(offsets), pa.py_buffer(data.astype(np.int64))]),
+                    }
+                )
+            )
+        return pa.concat_tables(out) if out else pa.schema([("w", pa.int64()), ("block", pa.int64()), ("c", pa.int64()), ("cls", pa.int16()), ("beside", pa.binary())]).empty_table()
+
+    return run
+
+
+def _tables(m: int):
+    """Sums of the blocks' bigrams of classes, a row for each that occurs."""
+
+    def run(batches):
+        table = np.zeros(m * m, np.int64)
+        for batch in batches:
+            for x in batch.column(0).to_pylist():
+                table += np.frombuffer(x, np.int64)
+        k = np.flatnonzero(table)
+        yield pa.RecordBatch.from_pydict({"k": k.astype(np.int64), "n": table[k]})
+
+    return run
+
+
+def _kinds(start: Start, m: int):
+    """How many words each class has."""
+
+    def run(batches):
+        for batch in batches:
+            n = np.bincount(start.classes(*(x.to_numpy() for x in batch.columns)), minlength=m)
+            yield pa.RecordBatch.from_pydict({"k": np.arange(m), "n": n.astype(np.int64)})
+
+    return run
+
+
+def likelihood(table: np.ndarray) -> float:
+    """Of the bigrams of classes with the words' shares, in nats, but for what no exchange changes."""
+    log = lambda x: float((x * np.log(np.maximum(x, 1e-300))).sum())
+    return log(table) - log(table.sum(0)) - log(table.sum(1))
+
+
+def smoothed(table: np.ndarray) -> np.ndarray:
+    """Probabilities of a class after a class."""
+    m = len(table)
+    share = (table.sum(0) + 1e-9) / (table.sum() + 1e-9 * m)
+    return (table + PRIOR * share) / (table.sum(1, keepdims=True) + PRIOR)
+
+
+def _moves(table: np.ndarray):
+    """Rows sorted by word get the class that makes the word's neighbours likeliest, if likelier than the one they have.
+    A run is held until its end."""
+    m = len(table)
+    move, size = np.log(smoothed(table)), table.sum(0)
+    weights = np.concatenate((move, move.T))  # by class before, then by class after, for each class the word may have
+    own = np.where(size > 0, -np.log(np.maximum(size, 1)), -1e9)
+    own[-2:] = -1e9  # not a word
+
+    def chosen(t: pa.Table) -> pa.RecordBatch:
+        w, c, cls = (t.column(k).to_numpy() for k in ("w", "c", "cls"))
+        beside = t.column("beside").combine_chunks()
+        if isinstance(beside, pa.ChunkedArray):
+            beside = pa.concat_arrays(beside.chunks)
+        bounds_ = np.frombuffer(beside.buffers()[1], np.int32)[beside.offset : beside.offset + len(w) + 1].astype(np.int64)
+        first = np.concatenate(([True], w[1:] != w[:-1]))
+        run, at = np.cumsum(first) - 1, np.flatnonzero(first)
+        fixed = (w == int(END)) | (c == 0)
+        sizes = np.where(fixed, 0, np.diff(bounds_) // 8)
+        data = np.frombuffer(beside.buffers()[2], np.uint8, count=int(bounds_[-1])) if bounds_[-1] else np.empty(0, np.uint8)
+        spans = np.repeat(~fixed, np.diff(bounds_))
+        data = np.ascontiguousarray(data[bounds_[0] :][spans]).view(np.int64)
+        counts = np.bincount(np.repeat(run, sizes) * (2 * m) + (data >> _COUNT_BITS), (data & ((1 << _COUNT_BITS) - 1)).astype(float), len(at) * 2 * m).reshape(len(at), 2 * m)
+        score = counts @ weights + c[at, None] * own
+        best, has = score.argmax(1), cls[at].astype(np.int64)
+        free = ~fixed[at]
+        i = np.arange(len(at))
+        moved = free & (best != has)
+        moved[moved] = (score[i, best] > score[i, has] + 1e-9)[moved]
+        to = np.where(moved, best, has).astype(np.int16)
+        return pa.RecordBatch.from_pydict({"w": w, "block": t.column("block").to_numpy(), "c": c, "first": first, "cls": to[run], "moved": moved[run]})
+
+    def run(batches):
+        tail = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            t = pa.Table.from_batches([batch])
+            if tail is not None:
+                t = pa.concat_tables([tail, t]).combine_chunks()
+            w = t.column("w").to_numpy()
+            cut = int(np.searchsorted(w, w[-1]))
+            if cut:
+                yield chosen(t.slice(0, cut))
+            tail = t.slice(cut)
+        if tail is not None:
+            yield chosen(tail)
+
+    return run
+
+
+def _encoder(start: Start, m: int, discount: float):
+    """Blocks with the totals and classes of their words, to texts as class symbols (plus ``m`` for words seen once) with
+    the sums that need the totals."""
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         out = []
-        w, c = right.column("w").to_numpy(), right.column("c").to_numpy()
-        sort = np.argsort(w)
-        w, c = w[sort], c[sort]
+        of = _lookup(right, start)
         for row in left.to_pylist():
             names = np.frombuffer(row["words"], np.int64)
-            total = c[np.searchsorted(w, names)]
-            symbol = np.where(total > 0, len(frequent) + np.minimum(BANDS - 1, np.log2(np.maximum(total, 1)).astype(np.int64)), unseen)
-            if len(ranked):
-                at = np.minimum(np.searchsorted(ranked, names), len(ranked) - 1)
-                symbol = np.where(ranked[at] == names, order[at], symbol)
-            symbol = np.where(names == int(END), unseen + 1, symbol)
+            total, cls = of(names)
+            symbol = np.where((total == 1) & (names != int(END)), cls + m, cls)
             tokens = np.frombuffer(row["tokens"], np.uint32)
             at = np.concatenate(([0], np.cumsum(row["n"])[:-1]))
             add = lambda x: np.add.reduceat(x[tokens], at)
@@ -173,9 +366,9 @@ def _bigrams(n_symbols: int, end: int):
     return run
 
 
-def exchange(n: np.ndarray, free: int, classes: int = CLASSES, sweeps: int = SWEEPS) -> np.ndarray:
+def exchange(n: np.ndarray, free: int, classes: int = CLASSES) -> np.ndarray:
     """Classes of ``len(n)`` symbols from their table of bigram counts. The first ``free`` symbols, in the order of count,
-    are exchanged among ``classes`` classes; each of the others keeps a class of its own."""
+    are exchanged among ``classes`` classes until none moves; each of the others keeps a class of its own."""
     s = len(n)
     k = min(classes, free)
     of = np.concatenate((np.arange(free) % max(1, k), k + np.arange(s - free))).astype(np.int64)
@@ -183,7 +376,8 @@ def exchange(n: np.ndarray, free: int, classes: int = CLASSES, sweeps: int = SWE
     table = np.zeros((m, m))
     np.add.at(table, (of[:, None], of[None, :]), n)
     log = lambda x: x * np.log(np.maximum(x, 1e-300))  # noqa: E731  0 log 0 = 0
-    for _ in range(sweeps):
+    slack = 1e-9 * max(1.0, float(n.sum()))  # nats: what rounding may feign, so that the likelihood rises with each move
+    while True:
         moved = False
         for w in range(free):
             right, left = np.bincount(of, n[w], m), np.bincount(of, n[:, w], m)
@@ -202,8 +396,8 @@ def exchange(n: np.ndarray, free: int, classes: int = CLASSES, sweeps: int = SWE
             gain += log(diagonal + right[d] + left[d] + both) - log(diagonal + right[d]) - log(diagonal + left[d]) + log(diagonal)
             r, c = table.sum(1)[:k], table.sum(0)[:k]
             gain -= log(r + right.sum() + both) - log(r) + log(c + left.sum() + both) - log(c)
-            b = int(np.argmax(np.where(gain >= gain.max() - 1e-9, 1, 0)))
-            if gain[a] >= gain[b] - 1e-9:
+            b = int(np.argmax(np.where(gain >= gain.max() - slack, 1, 0)))
+            if gain[a] >= gain[b] - slack:
                 b = a
             moved |= b != a
             of[w] = b
@@ -218,18 +412,22 @@ def exchange(n: np.ndarray, free: int, classes: int = CLASSES, sweeps: int = SWE
 class Model:
     """Log10 probabilities of a symbol after a symbol, but for the words' own counts."""
 
-    def __init__(self, bigrams: np.ndarray, free: int, types: np.ndarray, discount: float) -> None:
-        """``types``: how many words have each symbol. The last two symbols are a word not seen, and the end."""
+    def __init__(self, bigrams: np.ndarray, free: int, types: np.ndarray, discount: float, of: np.ndarray | None = None, once: np.ndarray | None = None) -> None:
+        """``types``: how many words have each symbol. The last two symbols are a word not seen, and the end. ``of``: the
+        symbols' classes, where known. ``once``: counts of classes after words seen once; else the row of symbol ``free``."""
         s = len(bigrams)
         unseen = s - 2
-        of = exchange(bigrams, free)
+        of = exchange(bigrams, free) if of is None else of
         m = int(of.max()) + 1
         table, kinds = np.zeros((m, m)), np.bincount(of, types, m)
         np.add.at(table, (of[:, None], of[None, :]), bigrams)
         of_class, total = table.sum(0), table.sum()
-        share = (of_class + 1e-9) / (total + 1e-9 * m)
-        move = (table + PRIOR * share) / (table.sum(1, keepdims=True) + PRIOR)
-        move[of[unseen]] = move[of[free]]  # after an unseen word as after one seen once
+        move = smoothed(table)
+        if once is None:
+            move[of[unseen]] = move[of[free]]  # after an unseen word as after one seen once
+        else:
+            share = (of_class + 1e-9) / (total + 1e-9 * m)
+            move[of[unseen]] = (once + PRIOR * share) / (once.sum() + PRIOR)
         size = np.maximum(of_class, 1e-300)
         freed = np.where(of_class > 0, discount * kinds / size, 0.0)
         new = np.log10(np.maximum((move * freed).sum(1), 1e-300)) if total else np.zeros(m)
@@ -267,28 +465,56 @@ def scored(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFram
     rows.mapInArrow(_blocks, shape).write.option("compression", "zstd").parquet(path)
     blocks = spark.read.schema(shape).parquet(path)
     spread = blocks.select("block", "words", "counts").mapInArrow(_spread, "w long, block long, c long")
-    totals = saved(spread.repartition("w").sortWithinPartitions("w").mapInArrow(_totals, "w long, block long, c long, first boolean"))
+    rows = "w long, block long, c long, first boolean, cls short, moved boolean"
+    totals = saved(spread.repartition("w").sortWithinPartitions("w").mapInArrow(_totals, rows))
     words = totals.where("first and c > 0")
     t = words.agg(F.sum("c").alias("n"), F.count("*").alias("v"), F.sum(F.when(F.col("c") == 1, 1)).alias("n1"), F.sum(F.when(F.col("c") == 2, 1)).alias("n2")).first()
     n, v, n1, n2 = (int(t[k] or 0) for k in ("n", "v", "n1", "n2"))
     discount = min(0.95, max(0.05, n1 / (n1 + 2 * n2))) if n1 else 0.05
-    common = words.where((F.col("c") >= F.lit(FREQUENT * n)) & (F.col("w") != int(END)) & (F.lit(n) > 0)).select("w", "c").toPandas()  # at most 1 / FREQUENT rows
-    common = common.sort_values(["c", "w"], ascending=[False, True])
-    frequent = common["w"].to_numpy(np.int64)
-    free, n_symbols = len(frequent), len(frequent) + BANDS + 2
+    named = words.where(F.col("w") != int(END)).select("w", "c")
+    common = [x.toPandas() for x in (named.where(F.col("c") >= F.lit(FREQUENT * n)), named.orderBy(F.desc("c"), "w").limit(SEEDS))]  # at most 1 / FREQUENT and SEEDS rows
+    common = pd.concat(common).drop_duplicates().sort_values(["c", "w"], ascending=[False, True])
+    start = Start(common["w"].to_numpy(np.int64))
+
+    def with_blocks(of: DataFrame, body, shape: str) -> DataFrame:
+        return blocks.groupBy("block").cogroup(of.select("block", "w", "c", "cls").groupBy("block")).applyInArrow(body, shape)
+
+    def summed(pairs: DataFrame, size: int) -> np.ndarray:
+        got, out = pairs.groupBy("k").agg(F.sum("n").alias("n")).toPandas(), np.zeros(size * size)
+        out[got["k"].to_numpy(np.int64)] = got["n"].to_numpy(float)
+        return out.reshape(size, size)
+
+    start.of = exchange(summed(with_blocks(totals, _pairs(start), "k long, n long"), start.size), start.free)
+    m = int(start.of.max()) + 1
+    now, last, was = totals, None, -np.inf
+    while True:
+        beside = saved(with_blocks(now, _contexts(start, m), "w long, block long, c long, cls short, beside binary"))
+        table = summed(beside.where(F.col("w") == int(END)).select("beside").mapInArrow(_tables(m), "k long, n long"), m)
+        new = likelihood(table)
+        if last is not None and new < was + GAIN * n:
+            now, last = (now, last) if new >= was else (last, now)
+            dropped(beside, last)
+            break
+        if last is not None:
+            dropped(last)
+        last, was = now, new
+        rest = beside.withColumn("beside", F.when(F.col("w") != int(END), F.col("beside")))
+        now = saved(rest.repartition("w").sortWithinPartitions("w").mapInArrow(_moves(table), rows))
+        moved = now.where("first and moved").limit(1).count()
+        dropped(beside)
+        if not moved:
+            dropped(last)
+            break
     shape = "doc_id long, held_out boolean, n_tokens long, base double, own double, n_known long, seq binary"
-    coded = saved(blocks.groupBy("block").cogroup(totals.select("block", "w", "c").groupBy("block")).applyInArrow(_encoder(frequent, discount), shape))
-    pairs = coded.where("not held_out").select("seq").mapInArrow(_bigrams(n_symbols, n_symbols - 1), "k long, n long").groupBy("k").agg(F.sum("n").alias("n")).toPandas()
-    bigrams = np.zeros(n_symbols * n_symbols)
-    bigrams[pairs["k"].to_numpy(np.int64)] = pairs["n"].to_numpy(float)
-    bands = words.where(~F.col("w").isin([int(END)])).groupBy(F.least(F.lit(BANDS - 1), F.floor(F.log2("c"))).cast("int").alias("band")).agg(F.count("*").alias("n")).collect()
-    types = np.zeros(n_symbols)
-    for r in bands:
-        types[free + r["band"]] = r["n"]
-    for c in common["c"]:
-        types[free + min(BANDS - 1, int(np.log2(c)))] -= 1
-    types[:free] = types[-1] = 1
-    model = Model(bigrams.reshape(n_symbols, n_symbols), free, types, discount)
+    coded = saved(with_blocks(now, _encoder(start, m, discount), shape))
+    pairs = summed(coded.where("not held_out").select("seq").mapInArrow(_bigrams(2 * m, m - 1), "k long, n long"), 2 * m)
+    types = np.zeros(m)
+    for r in now.where("first and c > 0").select("w", "c", "cls").mapInArrow(_kinds(start, m), "k long, n long").groupBy("k").agg(F.sum("n").alias("n")).collect():
+        types[r["k"]] = r["n"]
+    pairs = pairs[:, :m] + pairs[:, m:]
+    model = Model(pairs[:m] + pairs[m:], start.free, types, discount, np.arange(m), pairs[m:].sum(0))
+    model.of = np.concatenate((model.of, model.of))
+    model.end = m - 1
     out = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, perplexity double"
     return coded.mapInArrow(_scored(model, n, v), out)
 

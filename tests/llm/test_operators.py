@@ -281,6 +281,18 @@ def test_language_model(spark, monkeypatch):
     assert mean("score") > mean("base_score") + 0.2  # the classes are worth a third of a word each
 
 
+def test_language_model_clusters_words_of_any_share(spark, monkeypatch):
+    # as in a large corpus: no word has the share of a frequent one, and most are not among the seeds
+    monkeypatch.setattr(class_lm, "FREQUENT", 0.5)
+    monkeypatch.setattr(class_lm, "SEEDS", 90, raising=False)
+    rng = random.Random(13)
+    kinds = [[f"{k}{i}" for i in range(300)] for k in ("name", "verb", "noun")]
+    rows = [(i, " ".join(rng.choice(x) for _ in range(20) for x in kinds), "s") for i in range(400)]
+    got = [r for r in class_lm.scored(docs(spark, rows)).collect() if r["held_out"]]
+    gain = sum(r["score"] - r["base_score"] for r in got) / sum(r["n_tokens"] for r in got)
+    assert gain > 0.3  # of log10(3) that knowing the kind is worth
+
+
 def test_language_model_sums_to_one():
     import numpy as np
 
