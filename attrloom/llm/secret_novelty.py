@@ -1,7 +1,7 @@
 """Secret scans: patterns, and dictionary-primed zstandard novelty.
 
 Patterns find assignments, access keys and long hexadecimal runs in whole texts. Beside them, strings that stand near a
-sensitive word are weighed: a zstandard compressor primed with identifiers and the surrounding text tells how many bytes
+sensitive word, before it or after, are weighed whole, with the lines they go on over: a zstandard compressor primed with identifiers and the surrounding text tells how many bytes
 the string adds. Strings that stay nearly incompressible are reported, unless a pattern has them already.
 
 Spans are code points, ends exclusive, of whole matches. Edge cases. Null and empty texts: no spans. Very long texts are
@@ -30,10 +30,13 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]+")
 ASSIGN_LEAST, ACCESS_LEAST, HEX_LEAST = 12, 18, 16
 
-#: Words that make a context sensitive, and the reach of a context before a candidate.
-SENSITIVE = re.compile(r"password|passwd|passphrase|pwd|secret|token|api[_-]?key|credential|bearer|private[_-]?key|access[_-]?key|auth[_-]?key", re.I | re.A)
+#: Words that make a context sensitive, and the reach of a context on both sides of a word.
+SENSITIVE = re.compile(r"password|passwd|passphrase|pwd|secret|token|api[\s_-]*key|credential|bearer|private[\s_-]*key|access[\s_-]*key|auth[\s_-]*key", re.I | re.A)
 REACH, AROUND = 48, 256
+LEAST = 16
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{16,}")
+#: The next line, where a string is all of it.
+NEXT_LINE = re.compile(r"[ \t]*\\?\r?\n[ \t]*([A-Za-z0-9+/_=-]+)(?=[ \t]*\\?(?:\r?\n|\Z))")
 #: Marginal compressed bytes a character, from which a string counts as incompressible.
 NOVELTY = 0.6
 IDENTIFIERS = (
@@ -48,14 +51,15 @@ MAY_HAVE = r"(?i:pass|pwd|secret|token|key|credential|bearer)|AKIA|[0-9a-f]{16}"
 
 
 class Novelty:
-    """Bytes that a string adds to its surroundings, when both are compressed after the dictionary."""
+    """Bytes that a string adds to its surroundings, when both are compressed after the dictionary, in one stream with it:
+    so its statistics of letters prime the compressor too, and short words of a language aren't kept as they are."""
 
     def __init__(self, dictionary: bytes = IDENTIFIERS) -> None:
-        primed = zstandard.ZstdCompressionDict(dictionary, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
-        self.compress = zstandard.ZstdCompressor(level=9, dict_data=primed, write_checksum=False, write_content_size=False).compress
+        self.dictionary = dictionary
+        self.compress = zstandard.ZstdCompressor(level=9, write_checksum=False, write_content_size=False).compress
 
     def marginal(self, text: str, start: int, end: int) -> int:
-        around = (text[max(0, start - AROUND) : start] + text[end : end + AROUND]).encode()
+        around = self.dictionary + (text[max(0, start - AROUND) : start] + text[end : end + AROUND]).encode()
         return len(self.compress(around + text[start:end].encode())) - len(self.compress(around))
 
 
@@ -67,18 +71,46 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(out)
 
 
+def candidates(text: str) -> Iterator[tuple[int, int]]:
+    """Strings to their real ends: lines of equal width, and a shorter last one, are one string."""
+    at = 0
+    while m := CANDIDATE.search(text, at):
+        at, width, lines = m.end(), len(m[0]), 1
+        while n := NEXT_LINE.match(text, at):
+            size = len(n[1])
+            if size > width or (size < width and size < LEAST and lines == 1 and not n[1].endswith("=")):
+                break
+            at, lines = n.end(), lines + 1
+            if size < width:
+                break
+        yield m.start(), at
+
+
 def novel_spans(text: str, base: list[tuple[int, int, int]], novelty: Novelty) -> list[tuple[int, int, int]]:
-    """Candidates near a sensitive word, of letters and digits, that the compressor can't shorten; a pattern's match is
-    left to the pattern. Each sensitive word opens a window, so texts without one cost nothing here."""
-    out, done = [], 0
-    for word in SENSITIVE.finditer(text):
-        for m in CANDIDATE.finditer(text, max(word.end(), done), min(len(text), word.end() + REACH + 4096)):
-            if m.start() - word.end() > REACH:
+    """Candidates near a sensitive word, on either side, that the compressor can't shorten; a pattern's match is left to
+    the pattern. Texts without a sensitive word cost nothing more here."""
+    words = [m.span() for m in SENSITIVE.finditer(text)]
+    if not words:
+        return []
+    out, k = [], 0
+    for start, end in candidates(text):
+        while k < len(words) and words[k][1] < start - REACH:
+            k += 1
+        if k == len(words):
+            break
+        if words[k][0] > end + REACH:
+            continue
+        # a name that the string begins with is not part of it
+        for w in words[k:]:
+            if w[0] - start >= LEAST or w[0] >= end:
                 break
-            done = m.end()
-            mixed = any(c.isdigit() for c in m[0]) and any(c.isalpha() for c in m[0])
-            if mixed and not any(s < m.end() and m.start() < e for s, _, e in base) and novelty.marginal(text, m.start(), m.end()) >= NOVELTY * len(m[0]):
-                out.append((m.start(), 3, m.end()))
+            start = max(start, w[1])
+        left, seen = end - start, start
+        for s, _, e in base:
+            if s < end and e > seen:
+                left, seen = left - (min(e, end) - max(s, seen)), min(e, end)
+        if left >= LEAST and novelty.marginal(text, start, end) >= NOVELTY * (end - start):
+            out.append((start, 3, end))
     return out
 
 

@@ -146,6 +146,26 @@ def test_secret_patterns_and_novelty(spark):
     assert spans[11] == "assign:10:33,hex:17:33" and got[11]["base_sha256"] == hashlib.sha256(spans[11].encode()).hexdigest()
 
 
+def test_secrets_on_both_sides_and_over_lines():
+    import string
+
+    rng = random.Random(5)
+    novelty = secret_novelty.Novelty()
+    b64 = string.ascii_letters + string.digits + "+/"
+    draw = lambda chars, n: "".join(rng.choice(chars) for _ in range(n))
+    lines = [draw(b64, 64) for _ in range(6)] + [draw(b64, 10) + "=="]
+    for before, key, after in [
+        ("-----BEGIN RSA PRIVATE KEY-----\n", "\n".join(lines), "\n-----END RSA PRIVATE KEY-----"),
+        ("API key: ", "sk_live_" + draw(b64, 24), " as given"),
+        ("the access key is ", draw(string.ascii_letters, 20), " for now"),
+        ("use ", draw(b64, 24), " is the password"),
+        ("the credential: ", draw(b64, 6000), " and so on"),
+    ]:
+        found = secret_novelty.scan(before + key + after, novelty)[1]
+        assert [x for x in found if x[1] == 3] == [(len(before), 3, len(before) + len(key))], before
+    assert secret_novelty.scan("the password of the user_configuration_settings is not here", novelty)[1] == []
+
+
 # ---- 10 --------------------------------------------------------------------------------------------------------------
 
 
