@@ -225,6 +225,47 @@ def test_near_copies_in_small_blocks(spark, monkeypatch):
     assert got == brute_components(rows)
 
 
+def test_near_copies_of_one_text_near_the_threshold(spark, monkeypatch):
+    """Copies with three edits each: most pairs just miss the threshold, and few buckets close at once."""
+    import numpy as np
+
+    rng = random.Random(14)
+    words = prose(rng, 200, 10**6).split()
+    rows = []
+    for i in range(1200):
+        w = list(words)
+        for k in rng.sample(range(200), 3):
+            w[k] = f"e{i}x{k}"
+        rows.append((i, " ".join(w)))
+    sets = [shingle_set(t) for _, t in rows]
+    number = {g: k for k, g in enumerate(sorted({g for s in sets for g in s}))}
+    m = np.zeros((len(sets), len(number)), np.float32)
+    for i, s in enumerate(sets):
+        m[i, [number[g] for g in s]] = 1
+    size, both = m.sum(1), m @ m.T
+    linked = 100 * both >= 75 * (size[:, None] + size[None] - both)
+    label = np.arange(len(sets))
+    while True:
+        new = np.where(linked, label[None], len(sets)).min(1)
+        if (new == label).all():
+            break
+        label = new
+    proposed = []
+    count = vertical_join.count_overlaps
+    monkeypatch.setattr(vertical_join, "count_overlaps", lambda pairs, *a: (proposed.append(pairs.count()), count(pairs, *a))[1])
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in vertical_join.joined(docs(spark, [(i, t, "s") for i, t in rows])).collect()}
+    assert got == {i: (len(s), int(c)) for i, (s, c) in enumerate(zip(sets, label, strict=True))}
+    assert sum(proposed) < 60 * len(rows)  # of 719,400 pairs
+
+
+def test_near_copies_of_many_rows_without_ids(spark):
+    rng = random.Random(15)
+    base = prose(rng, 90)
+    rows = [(None, base + f" tail{i % 10}") for i in range(1000)] + [(7, base)]
+    got = vertical_join.joined(docs(spark, [(i, t, "s") for i, t in rows]))
+    assert {tuple(r) for r in got.groupBy("doc_id", "component_id").count().collect()} == {(None, 7, 1000), (7, 7, 1)}
+
+
 def test_near_copies_without_ids(spark):
     rng = random.Random(13)
     one, two, three = (prose(rng, 80) for _ in range(3))
