@@ -1,14 +1,14 @@
 """Language-model scores by a class-based bigram model, with exchange clustering.
 
-A word's probability is that of its class after the class before it, times the word's share of its class. Words that
-make up at least ``FREQUENT`` of all training tokens, and the ``SEEDS`` most frequent ones in any case, seed ``CLASSES``
-classes by exchange on the driver: words move, one at a time, to the class that raises the likelihood most, until none moves.
+A word's probability is that of its class after the class before it, times the word's share of its class. The ``SEEDS``
+most frequent words seed ``CLASSES`` classes by exchange on the driver: words move, one at a time, to the class that raises
+the likelihood most, until none moves.
 All other words start in classes by the size of their count. From there every word of the training texts, however rare,
 is exchanged among all classes in distributed sweeps: its counts beside each class are summed over all blocks, and it
 moves to the class that makes them likeliest under the classes as they were. Sweeps go on until no word moves or the
 likelihood rises by less than ``GAIN`` a token. The end of a text is a class of its own. Shares of a class are counts
-less a discount, and what the discounts free is the probability of a word that training did not see; after such a word
-comes what comes after words seen once. Transitions are smoothed towards the classes' own shares.
+less a discount, and what the discounts free is the probability that a word comes that training did not see: an equal part
+of it for each of as many such words as training has words, and one. After such a word comes what comes after words seen once. Transitions are smoothed towards the classes' own shares.
 
 All counts are exact and cover all training texts. Texts are read once, into blocks of bounded size: a block has its
 distinct words, with their counts, and its texts as numbers of those words. Words travel to be summed, a row for each
@@ -21,8 +21,9 @@ own. A null id counts as the empty text under the checksum. Ties in clustering:
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
@@ -32,8 +33,7 @@ from attrloom.llm.common import dropped, read, saved, shared_dir
 from attrloom.llm.hashing import Words, bounds, pieces
 
 FOLDS, HELD_OUT = 7, 2
-FREQUENT = 2.5e-4
-CLASSES, SEEDS = 64, 512
+CLASSES, SEEDS = 64, 1024
 #: Nats a training token that a distributed sweep is to add for another one to follow.
 GAIN = 1e-3
 BANDS = 40
@@ -99,7 +99,7 @@ def _spread(batches):
 def _totals(batches):
     """Rows sorted by word get the word's total, and whether they are its first. A run is held until its end: a row for
     each block that has the word."""
-    tail = None
+    tail: list = []
 
     def sums(w, block, c):
         first = np.concatenate(([True], w[1:] != w[:-1]))
@@ -111,14 +111,15 @@ def _totals(batches):
         if not batch.num_rows:
             continue
         cols = [x.to_numpy(zero_copy_only=False) for x in batch.columns]
-        if tail is not None:
-            cols = [np.concatenate(x) for x in zip(tail, cols, strict=True)]
         cut = int(np.searchsorted(cols[0], cols[0][-1]))
-        if cut:
+        if tail and (cut or tail[-1][0][-1] != cols[0][-1]):  # the held run ends in this batch
+            yield sums(*(np.concatenate(x) for x in zip(*tail, [x[:cut] for x in cols], strict=True)))
+            tail = []
+        elif cut:
             yield sums(*(x[:cut] for x in cols))
-        tail = [x[cut:].copy() for x in cols]
-    if tail is not None:
-        yield sums(*tail)
+        tail.append([x[cut:].copy() for x in cols])
+    if tail:
+        yield sums(*(np.concatenate(x) for x in zip(*tail, strict=True)))
 
 
 class Start:
@@ -274,44 +275,57 @@ def _moves(table: np.ndarray):
     own = np.where(size > 0, -np.log(np.maximum(size, 1)), -1e9)
     own[-2:] = -1e9  # not a word
 
-    def chosen(t: pa.Table) -> pa.RecordBatch:
-        w, c, cls = (t.column(k).to_numpy() for k in ("w", "c", "cls"))
-        beside = t.column("beside").combine_chunks()
-        if isinstance(beside, pa.ChunkedArray):
-            beside = pa.concat_arrays(beside.chunks)
+    def counted(batch: pa.RecordBatch, run: np.ndarray, n_runs: int) -> np.ndarray:
+        """How often each class stands before and after the words of the batch, a row for each run."""
+        w, c = batch.column("w").to_numpy(), batch.column("c").to_numpy()
+        beside = batch.column("beside")
         bounds_ = np.frombuffer(beside.buffers()[1], np.int32)[beside.offset : beside.offset + len(w) + 1].astype(np.int64)
-        first = np.concatenate(([True], w[1:] != w[:-1]))
-        run, at = np.cumsum(first) - 1, np.flatnonzero(first)
         fixed = (w == int(END)) | (c == 0)
         sizes = np.where(fixed, 0, np.diff(bounds_) // 8)
         data = np.frombuffer(beside.buffers()[2], np.uint8, count=int(bounds_[-1])) if bounds_[-1] else np.empty(0, np.uint8)
-        spans = np.repeat(~fixed, np.diff(bounds_))
-        data = np.ascontiguousarray(data[bounds_[0] :][spans]).view(np.int64)
-        counts = np.bincount(np.repeat(run, sizes) * (2 * m) + (data >> _COUNT_BITS), (data & ((1 << _COUNT_BITS) - 1)).astype(float), len(at) * 2 * m).reshape(len(at), 2 * m)
+        data = np.ascontiguousarray(data[bounds_[0] :][np.repeat(~fixed, np.diff(bounds_))]).view(np.int64)
+        return np.bincount(np.repeat(run, sizes) * (2 * m) + (data >> _COUNT_BITS), (data & ((1 << _COUNT_BITS) - 1)).astype(float), n_runs * 2 * m).reshape(n_runs, 2 * m)
+
+    def chosen(w, block, c, cls, first, run, counts) -> pa.RecordBatch:
+        at = np.flatnonzero(first)
         score = counts @ weights + c[at, None] * own
         best, has = score.argmax(1), cls[at].astype(np.int64)
-        free = ~fixed[at]
         i = np.arange(len(at))
-        moved = free & (best != has)
+        moved = (w[at] != int(END)) & (c[at] > 0) & (best != has)
         moved[moved] = (score[i, best] > score[i, has] + 1e-9)[moved]
         to = np.where(moved, best, has).astype(np.int16)
-        return pa.RecordBatch.from_pydict({"w": w, "block": t.column("block").to_numpy(), "c": c, "first": first, "cls": to[run], "moved": moved[run]})
+        return pa.RecordBatch.from_pydict({"w": w, "block": block, "c": c, "first": first, "cls": to[run], "moved": moved[run]})
 
     def run(batches):
-        tail = None
+        # of the run that may go on: its rows' blocks, and sums of what stands beside it
+        held: list[tuple] = []
+        sums = np.zeros(2 * m)
+
+        def done(parts, counts):
+            w, block, c, cls = (np.concatenate(x) for x in zip(*parts, strict=True))
+            first = np.concatenate(([True], w[1:] != w[:-1]))
+            return chosen(w, block, c, cls, first, np.cumsum(first) - 1, counts)
+
         for batch in batches:
             if not batch.num_rows:
                 continue
-            t = pa.Table.from_batches([batch])
-            if tail is not None:
-                t = pa.concat_tables([tail, t]).combine_chunks()
-            w = t.column("w").to_numpy()
-            cut = int(np.searchsorted(w, w[-1]))
+            cols = tuple(batch.column(k).to_numpy() for k in ("w", "block", "c", "cls"))
+            w = cols[0]
+            first = np.concatenate(([True], w[1:] != w[:-1]))
+            runs = np.cumsum(first) - 1
+            counts, cut = counted(batch, runs, int(runs[-1]) + 1), int(np.flatnonzero(first)[-1])
+            if held and held[-1][0][-1] == w[0]:
+                counts[0] += sums
+            elif held:
+                yield done(held, sums[None])
+                held = []
             if cut:
-                yield chosen(t.slice(0, cut))
-            tail = t.slice(cut)
-        if tail is not None:
-            yield chosen(tail)
+                yield done([*held, tuple(x[:cut] for x in cols)], counts[:-1])
+                held = []
+            held.append(tuple(x[cut:].copy() for x in cols))
+            sums = counts[-1].copy()
+        if held:
+            yield done(held, sums[None])
 
     return run
 
@@ -412,8 +426,8 @@ def exchange(n: np.ndarray, free: int, classes: int = CLASSES) -> np.ndarray:
 class Model:
     """Log10 probabilities of a symbol after a symbol, but for the words' own counts."""
 
-    def __init__(self, bigrams: np.ndarray, free: int, types: np.ndarray, discount: float, of: np.ndarray | None = None, once: np.ndarray | None = None) -> None:
-        """``types``: how many words have each symbol. The last two symbols are a word not seen, and the end. ``of``: the
+    def __init__(self, bigrams: np.ndarray, free: int, types: np.ndarray, discount: float, of: np.ndarray | None = None, once: np.ndarray | None = None, unseen_words: int = 1) -> None:
+        """``types``: how many words have each symbol. What is freed falls to ``unseen_words`` words in equal parts. The last two symbols are a word not seen, and the end. ``of``: the
         symbols' classes, where known. ``once``: counts of classes after words seen once; else the row of symbol ``free``."""
         s = len(bigrams)
         unseen = s - 2
@@ -432,7 +446,7 @@ class Model:
         freed = np.where(of_class > 0, discount * kinds / size, 0.0)
         new = np.log10(np.maximum((move * freed).sum(1), 1e-300)) if total else np.zeros(m)
         self.table = np.log10(move) - np.log10(size)
-        self.table[:, of[unseen]] = new
+        self.table[:, of[unseen]] = new - np.log10(unseen_words)
         self.of, self.end = of, s - 1
 
 
@@ -454,8 +468,19 @@ def _scored(model: Model, train_tokens: int, vocabulary: int):
     return run
 
 
-def scored(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """A row of scores for each row of ``docs``."""
+@dataclass
+class Fitted:
+    """What training gives: texts as symbols of classes, ``words(w, c, cls)``, the model, and counts of tokens and words."""
+
+    coded: DataFrame
+    words: DataFrame
+    model: Model
+    n: int
+    v: int
+
+
+def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
+    """Learns from the training texts among ``docs``, and codes all texts."""
     i = F.col(key)
     fold = F.crc32(F.coalesce(i.cast("string"), F.lit(""))) % FOLDS
     rows = docs.select(i.cast("long").alias("doc_id"), (fold == HELD_OUT).alias("held"), F.col(text).alias("text"))
@@ -472,9 +497,7 @@ def scored(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFram
     n, v, n1, n2 = (int(t[k] or 0) for k in ("n", "v", "n1", "n2"))
     discount = min(0.95, max(0.05, n1 / (n1 + 2 * n2))) if n1 else 0.05
     named = words.where(F.col("w") != int(END)).select("w", "c")
-    common = [x.toPandas() for x in (named.where(F.col("c") >= F.lit(FREQUENT * n)), named.orderBy(F.desc("c"), "w").limit(SEEDS))]  # at most 1 / FREQUENT and SEEDS rows
-    common = pd.concat(common).drop_duplicates().sort_values(["c", "w"], ascending=[False, True])
-    start = Start(common["w"].to_numpy(np.int64))
+    start = Start(named.orderBy(F.desc("c"), "w").limit(SEEDS).toPandas()["w"].to_numpy(np.int64))
 
     def with_blocks(of: DataFrame, body, shape: str) -> DataFrame:
         return blocks.groupBy("block").cogroup(of.select("block", "w", "c", "cls").groupBy("block")).applyInArrow(body, shape)
@@ -512,11 +535,17 @@ def scored(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFram
     for r in now.where("first and c > 0").select("w", "c", "cls").mapInArrow(_kinds(start, m), "k long, n long").groupBy("k").agg(F.sum("n").alias("n")).collect():
         types[r["k"]] = r["n"]
     pairs = pairs[:, :m] + pairs[:, m:]
-    model = Model(pairs[:m] + pairs[m:], start.free, types, discount, np.arange(m), pairs[m:].sum(0))
+    model = Model(pairs[:m] + pairs[m:], start.free, types, discount, np.arange(m), pairs[m:].sum(0), v + 1)
     model.of = np.concatenate((model.of, model.of))
     model.end = m - 1
+    return Fitted(coded, now.where("first and c > 0").select("w", "c", "cls"), model, n, v)
+
+
+def scored(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
+    """A row of scores for each row of ``docs``."""
+    fit = fitted(docs, text, key)
     out = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, perplexity double"
-    return coded.mapInArrow(_scored(model, n, v), out)
+    return fit.coded.mapInArrow(_scored(fit.model, fit.n, fit.v), out)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -315,8 +315,7 @@ def test_decontamination_in_groups(spark, monkeypatch):
 # ---- 8 ---------------------------------------------------------------------------------------------------------------
 
 
-def test_language_model(spark, monkeypatch):
-    monkeypatch.setattr(class_lm, "FREQUENT", 0.01)
+def test_language_model(spark):
     rng = random.Random(11)
     # nouns follow verbs follow names: classes tell what comes next
     names, verbs, nouns = ([f"{k}{i}" for i in range(12)] for k in ("name", "verb", "noun"))
@@ -343,9 +342,8 @@ def test_language_model(spark, monkeypatch):
 
 
 def test_language_model_clusters_words_of_any_share(spark, monkeypatch):
-    # as in a large corpus: no word has the share of a frequent one, and most are not among the seeds
-    monkeypatch.setattr(class_lm, "FREQUENT", 0.5)
-    monkeypatch.setattr(class_lm, "SEEDS", 90, raising=False)
+    # as in a large corpus: most words are not among the seeds
+    monkeypatch.setattr(class_lm, "SEEDS", 90)
     rng = random.Random(13)
     kinds = [[f"{k}{i}" for i in range(300)] for k in ("name", "verb", "noun")]
     rows = [(i, " ".join(rng.choice(x) for _ in range(20) for x in kinds), "s") for i in range(400)]
@@ -354,6 +352,54 @@ def test_language_model_clusters_words_of_any_share(spark, monkeypatch):
     assert gain > 0.3  # of log10(3) that knowing the kind is worth
 
 
+def test_language_model_scores_match_brute_force(spark):
+    """Scores recomputed word by word from the classes that training chose; random strings rank last."""
+    import zlib
+
+    import numpy as np
+
+    rng = random.Random(16)
+    kinds = [[f"{k}{i}" for i in range(40)] for k in ("name", "verb", "noun")]
+    rows = [(i, " ".join(rng.choice(x) for _ in range(rng.randrange(1, 12)) for x in kinds) + f" once{i}" * (i % 3), "s") for i in range(200)]
+    junk = [(1000 + i, " ".join("".join(rng.choices("abcdefghijklmnop", k=9)) for _ in range(30)), "s") for i in range(60)]
+    df = docs(spark, rows + junk)
+    fit = class_lm.fitted(df)
+    number = class_lm.Words()
+    name = lambda w: int(number(np.frombuffer(w.encode(), np.uint8), np.zeros(1, np.int64))[0].view(np.int64)[0])
+    table = {r["w"]: (r["c"], r["cls"]) for r in fit.words.collect()}
+    end = int(class_lm.END)
+    held = lambda i: zlib.crc32(str(i).encode()) % 7 == 2
+    texts = {i: [*(name(w) for w in t.split()), end] for i, t, _ in rows + junk}
+    m = table[end][1] + 1
+    unseen = m - 2
+    move, once, size = np.zeros((m, m)), np.zeros(m), np.zeros(m)
+    for i, ws in texts.items():
+        if not held(i):
+            for b, a in zip([end, *ws], ws, strict=False):
+                move[table[b][1], table[a][1]] += 1
+                if table[b][0] == 1 and b != end:
+                    once[table[a][1]] += 1
+    size = move.sum(0)
+    share = (size + 1e-9) / (size.sum() + 1e-9 * m)
+    after = (move + class_lm.PRIOR * share) / (move.sum(1, keepdims=True) + class_lm.PRIOR)
+    after[unseen] = (once + class_lm.PRIOR * share) / (once.sum() + class_lm.PRIOR)
+    counts = [c for c, _ in table.values()]
+    n1, n2 = counts.count(1), counts.count(2)
+    discount = min(0.95, max(0.05, n1 / (n1 + 2 * n2)))
+    types = np.bincount([k for _, k in table.values()], minlength=m)
+    freed = np.where(size > 0, discount * types / np.maximum(size, 1e-300), 0)
+    single = lambda w: w != end and w in table and table[w][0] == 1
+    got = {r["doc_id"]: r for r in class_lm.scored(df).collect()}
+    for i, ws in texts.items():
+        want = 0.0
+        for b, a in zip([end, *ws], ws, strict=False):
+            row = after[table[b][1] if b in table else unseen]
+            want += math.log10(row[table[a][1]] * (table[a][0] - discount) / size[table[a][1]]) if a in table else math.log10((row * freed).sum() / (len(table) + 1))
+        assert math.isclose(got[i]["score"], want, rel_tol=1e-6), i
+    mean = lambda ids: sum(got[i]["score"] for i in ids) / sum(got[i]["n_tokens"] for i in ids)
+    assert mean([i for i, _, _ in junk if held(i)]) < mean([i for i, _, _ in rows if held(i)]) - 0.5
+
+
 def test_language_model_sums_to_one():
     import numpy as np
 
@@ -363,11 +409,11 @@ def test_language_model_sums_to_one():
     types = np.ones(s)
     types[free:-2] = 5
     n[-2] = n[:, -2] = 0
-    m = class_lm.Model(n, free, types, 0.4)
+    m = class_lm.Model(n, free, types, 0.4, unseen_words=50)
     count = n.sum(0)
     for before in range(s):
         known = sum((count[c] - 0.4 * types[c]) * 10 ** m.table[m.of[before], m.of[c]] for c in range(s) if c != s - 2 and count[c])
-        assert math.isclose(known + 10 ** m.table[m.of[before], m.of[s - 2]], 1.0, rel_tol=1e-6)
+        assert math.isclose(known + 50 * 10 ** m.table[m.of[before], m.of[s - 2]], 1.0, rel_tol=1e-6)
 
 
 def test_exchange_finds_classes():
