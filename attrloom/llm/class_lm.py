@@ -5,14 +5,15 @@ most frequent words seed ``CLASSES`` classes by exchange on the driver: words mo
 the likelihood most, until none moves.
 All other words start in classes by the size of their count. From there every word of the training texts, however rare,
 is exchanged among all classes in distributed sweeps: its counts beside each class are summed over all blocks, and it
-moves to the class that makes them likeliest under the classes as they were. Sweeps go on until no word moves or the
-likelihood rises by less than ``GAIN`` a token. The end of a text is a class of its own. Shares of a class are counts
+moves to the class that makes them likeliest under the classes as they were. Sweeps end when the moves found add no more
+than ``GAIN`` nats a token, or when a sweep lowers the likelihood. The end of a text is a class of its own. Shares of a class are counts
 less a discount, and what the discounts free is the probability that a word comes that training did not see: an equal part
 of it for each of as many such words as training has words, and one. After such a word comes what comes after words seen once. Transitions are smoothed towards the classes' own shares.
 
 All counts are exact and cover all training texts. Texts are read once, into blocks of bounded size: a block has its
-distinct words, with their counts, and its texts as numbers of those words. Words travel to be summed, a row for each
-word of a block, and their totals travel back; only classes, and their table of transitions, reach the driver.
+distinct words, with their counts, and its texts as numbers of those words. Words travel to be summed as arrays, a row for
+each block and part of the words, so that a common word costs its part a number a block; totals and classes travel back.
+Only classes, their table of transitions and the seeds reach the driver.
 
 Words are known by 64-bit numbers. Edge cases. Null, empty and blank texts: one token, the end. No training texts, or no
 rows: every score is that of an unseen word, 0. Repeated ids and rows: each row has its own scores, and trains on its
@@ -34,9 +35,11 @@ from attrloom.llm.hashing import Words, bounds, pieces
 
 FOLDS, HELD_OUT = 7, 2
 CLASSES, SEEDS = 64, 1024
-#: Nats a training token that a distributed sweep is to add for another one to follow.
-GAIN = 1e-3
+#: Nats a training token that a sweep's moves are to add.
+GAIN = 0.01
 BANDS = 40
+#: Words of blocks are dealt in parts by their numbers, of about so many each; at least so many parts.
+PART_WORDS, LEAST_PARTS = 500_000, 24
 PRIOR = 5.0
 BLOCK_BYTES = 16_000_000
 #: The end of a text as a word; no other word has this number but by chance.
@@ -87,39 +90,59 @@ def _blocks(batches):
         yield block()
 
 
-def _spread(batches):
-    """``(w, block, c)``: a row for each word of a block."""
-    for batch in batches:
-        for block, w, c in zip(*(batch.column(k).to_pylist() for k in ("block", "words", "counts")), strict=True):
-            w, c = np.frombuffer(w, np.int64), np.frombuffer(c, np.int64)
-            for a in range(0, len(w), 100_000):
-                yield pa.RecordBatch.from_pydict({"w": w[a : a + 100_000], "block": np.full(len(w[a : a + 100_000]), block), "c": c[a : a + 100_000]})
+def _parted(names: np.ndarray, parts: int) -> tuple[np.ndarray, np.ndarray]:
+    """The order that puts a block's words in parts, and where parts begin in it."""
+    part = names.view(np.uint64) % np.uint64(parts)
+    order = np.argsort(part, kind="stable")
+    return order, np.searchsorted(part[order], np.arange(parts + 1))
+
+
+def _rows(shape: str, rows: list[tuple]) -> pa.Table:
+    kinds = {"long": pa.int64(), "binary": pa.binary(), "double": pa.float64()}
+    fields = [f.split() for f in shape.split(", ")]
+    cols = list(zip(*rows, strict=True)) or [[]] * len(fields)
+    return pa.table([pa.array(c, kinds[k]) for c, (_, k) in zip(cols, fields, strict=True)], names=[f for f, _ in fields])
+
+
+def _spread(parts: int):
+    """Words and counts of each block, a row for each part that has some."""
+
+    def run(batches):
+        for batch in batches:
+            for block, w, c in zip(*(batch.column(k).to_pylist() for k in ("block", "words", "counts")), strict=True):
+                w, c = np.frombuffer(w, np.int64), np.frombuffer(c, np.int64)
+                order, cuts = _parted(w, parts)
+                rows = [(p, block, w[order[a:b]].tobytes(), c[order[a:b]].tobytes()) for p, (a, b) in enumerate(zip(cuts, cuts[1:], strict=False)) if b > a]
+                yield from _rows("part long, block long, w binary, c binary", rows).to_batches()
+
+    return run
 
 
-def _totals(batches):
-    """Rows sorted by word get the word's total, and whether they are its first. A run is held until its end: a row for
-    each block that has the word."""
-    tail: list = []
+TOTALS = "part long, block long, ids binary, c binary, cls binary, n long, v long, n1 long, n2 long"
 
-    def sums(w, block, c):
-        first = np.concatenate(([True], w[1:] != w[:-1]))
-        at = np.flatnonzero(first)
-        total = np.add.reduceat(c, at)
-        return pa.RecordBatch.from_pydict({"w": w, "block": block, "c": np.repeat(total, np.diff(np.append(at, len(w)))), "first": first, "cls": np.full(len(w), -1, np.int16), "moved": np.zeros(len(w), bool)})
 
+def _totals(table: pa.Table) -> pa.Table:
+    """For a part: each block gets numbers and totals of its words. Block -1 has the part's sums and commonest words."""
+    ws = [np.frombuffer(x, np.int64) for x in table.column("w").to_pylist()]
+    c = np.concatenate([np.frombuffer(x, np.int64) for x in table.column("c").to_pylist()])
+    names, ids = np.unique(np.concatenate(ws), return_inverse=True)
+    total = np.zeros(len(names), np.int64)
+    np.add.at(total, ids, c)
+    part, ends = table.column("part")[0].as_py(), np.cumsum([0, *map(len, ws)])
+    rows = [
+        (part, block, ids[a:b].astype(np.uint32).tobytes(), total[ids[a:b]].tobytes(), None, None, None, None, None)
+        for block, a, b in zip(table.column("block").to_pylist(), ends, ends[1:], strict=False)
+    ]
+    top = np.flatnonzero((total > 0) & (names != int(END)))
+    top = top[np.lexsort((names[top], -total[top]))[:SEEDS]]
+    rows.append((part, -1, names[top].tobytes(), total[top].tobytes(), None, int(total.sum()), int((total > 0).sum()), int((total == 1).sum()), int((total == 2).sum())))
+    return _rows(TOTALS, rows)
+
+
+def _commonest(batches):
     for batch in batches:
-        if not batch.num_rows:
-            continue
-        cols = [x.to_numpy(zero_copy_only=False) for x in batch.columns]
-        cut = int(np.searchsorted(cols[0], cols[0][-1]))
-        if tail and (cut or tail[-1][0][-1] != cols[0][-1]):  # the held run ends in this batch
-            yield sums(*(np.concatenate(x) for x in zip(*tail, [x[:cut] for x in cols], strict=True)))
-            tail = []
-        elif cut:
-            yield sums(*(x[:cut] for x in cols))
-        tail.append([x[cut:].copy() for x in cols])
-    if tail:
-        yield sums(*(np.concatenate(x) for x in zip(*tail, strict=True)))
+        for w, c in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            yield pa.RecordBatch.from_pydict({"w": np.frombuffer(w, np.int64), "c": np.frombuffer(c, np.int64)})
 
 
 class Start:
@@ -140,23 +163,18 @@ class Start:
             out = np.where(self.ranked[at] == w, self.order[at], out)
         return np.where(w == int(END), self.size - 1, out)
 
-    def classes(self, w: np.ndarray, c: np.ndarray, cls: np.ndarray) -> np.ndarray:
-        """Classes of words: by their symbols where no sweep has set them."""
-        return np.where(cls >= 0, cls, self.of[self.symbols(w, c)])
-
-
-def _lookup(right: pa.Table, start: Start):
-    """Totals and classes of a block's words, by name."""
-    w, c, cls = (right.column(k).to_numpy() for k in ("w", "c", "cls"))
-    sort = np.argsort(w)
-    w, c, cls = w[sort], c[sort], cls[sort]
-    cls = start.classes(w, c, cls)
-
-    def of(names: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        at = np.searchsorted(w, names)
-        return c[at], cls[at]
 
-    return of
+def _words(row: dict, state: pa.Table, start: Start, parts: int):
+    """A block's words, and their totals and classes: those that training chose, or those they start in."""
+    names = np.frombuffer(row["words"], np.int64)
+    order, cuts = _parted(names, parts)
+    total, cls, chosen = np.zeros(len(names), np.int64), np.zeros(len(names), np.int64), False
+    for p, c, k in zip(*(state.column(x).to_pylist() for x in ("part", "c", "cls")), strict=True):
+        at = order[cuts[p] : cuts[p + 1]]
+        total[at] = np.frombuffer(c, np.int64)
+        if k is not None:
+            cls[at], chosen = np.frombuffer(k, np.uint8), True
+    return names, total, cls if chosen else start.of[start.symbols(names, total)]
 
 
 def _trained(row: dict, cls: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -172,13 +190,13 @@ def _trained(row: dict, cls: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.nda
     return tokens, now, before, after
 
 
-def _pairs(start: Start):
+def _pairs(start: Start, parts: int):
     """Bigrams of symbols, a block at a time."""
 
-    def run(left: pa.Table, right: pa.Table) -> pa.Table:
-        of, out = _lookup(right, start), []
+    def run(left: pa.Table, state: pa.Table) -> pa.Table:
+        out = []
         for row in left.to_pylist():
-            _, cls = of(np.frombuffer(row["words"], np.int64))
+            _, _, cls = _words(row, state, start, parts)
             _, now, before, _ = _trained(row, cls)
             out.append(np.unique(before * start.size + now, return_counts=True))
         k, n = (np.concatenate(x) for x in zip(*out, strict=True)) if out else (np.empty(0, np.int64),) * 2
@@ -187,43 +205,34 @@ def _pairs(start: Start):
     return run
 
 
-_COUNT_BITS = np.int64(40)
+BESIDE = "part long, block long, ids binary, c binary, cls binary, sizes binary, sides binary, counts binary"
 
 
-def _contexts(start: Start, m: int):
-    """For each word of a block, how often each class stands before and after it: numbers of a side and a class, above
-    ``_COUNT_BITS`` bits of count. The end has the block's bigrams of classes instead."""
+def _contexts(start: Start, m: int, parts: int):
+    """For each word of a block, how often each class stands before and after it (a class after it counts from ``m``), a row
+    for each part. Part -1 has the block's bigrams of classes. The end has none."""
 
-    def run(left: pa.Table, right: pa.Table) -> pa.Table:
-        of, out = _lookup(right, start), []
+    def run(left: pa.Table, state: pa.Table) -> pa.Table:
+        rows = []
         for row in left.to_pylist():
-            names = np.frombuffer(row["words"], np.int64)
-            c, cls = of(names)
+            names, total, cls = _words(row, state, start, parts)
+            order, cuts = _parted(names, parts)
             tokens, now, before, after = _trained(row, cls)
-            end = int(np.flatnonzero(names == int(END))[0])
-            table = np.bincount(before * m + now, minlength=m * m).astype(np.int64)
-            inner = tokens != end
-            key = tokens[inner] * (2 * m)
+            rows.append((-1, row["block"], None, None, None, None, None, np.bincount(before * m + now, minlength=m * m).astype(np.int64).tobytes()))
+            place = np.empty_like(order)
+            place[order] = np.arange(len(order))
+            inner = names[tokens] != int(END)
+            key = place[tokens[inner]] * (2 * m)
             k, n = np.unique(np.concatenate((key + before[inner], key + m + after[inner])), return_counts=True)
-            word = k // (2 * m)
-            data = ((k % (2 * m)) << _COUNT_BITS) | n
-            at = int(np.searchsorted(word, end))
-            data = np.concatenate((data[:at], table, data[at:]))
-            sizes = np.bincount(word, minlength=len(names))
-            sizes[end] = len(table)
-            offsets = np.concatenate(([0], np.cumsum(sizes * 8))).astype(np.int32)
-            out.append(
-                pa.table(
-                    {
-                        "w": names,
-                        "block": np.full(len(names), row["block"], np.int64),
-                        "c": c,
-                        "cls": cls.astype(np.int16),
-                        "beside": pa.Array.from_buffers(pa.binary(), len(names), [None, pa.py_buffer(offsets), pa.py_buffer(data.astype(np.int64))]),
-                    }
-                )
-            )
-        return pa.concat_tables(out) if out else pa.schema([("w", pa.int64()), ("block", pa.int64()), ("c", pa.int64()), ("cls", pa.int16()), ("beside", pa.binary())]).empty_table()
+            sizes = np.bincount(k // (2 * m), minlength=len(names)).astype(np.uint16)
+            ends = np.concatenate(([0], np.cumsum(sizes, dtype=np.int64)))
+            sides, n = (k % (2 * m)).astype(np.uint8), n.astype(np.uint32)
+            ids = dict(zip(state.column("part").to_pylist(), state.column("ids").to_pylist(), strict=True))
+            for p, (a, b) in enumerate(zip(cuts, cuts[1:], strict=False)):
+                if b > a:
+                    x, y, at = ends[a], ends[b], order[a:b]
+                    rows.append((p, row["block"], ids[p], total[at].tobytes(), cls[at].astype(np.uint8).tobytes(), sizes[a:b].tobytes(), sides[x:y].tobytes(), n[x:y].tobytes()))
+        return _rows(BESIDE, rows)
 
     return run
 
@@ -242,13 +251,28 @@ def _tables(m: int):
     return run
 
 
-def _kinds(start: Start, m: int):
-    """How many words each class has."""
+def _kinds(m: int):
+    """How many words each class has, for a part."""
 
-    def run(batches):
-        for batch in batches:
-            n = np.bincount(start.classes(*(x.to_numpy() for x in batch.columns)), minlength=m)
-            yield pa.RecordBatch.from_pydict({"k": np.arange(m), "n": n.astype(np.int64)})
+    def run(table: pa.Table) -> pa.Table:
+        ids, c, cls = _state(table)
+        _, at = np.unique(ids, return_index=True)
+        n = np.bincount(cls[at][c[at] > 0], minlength=m)
+        return pa.table({"k": np.arange(m), "n": n.astype(np.int64)})
+
+    return run
+
+
+def _state(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Numbers, totals and classes of a part's words, block by block."""
+    return tuple(np.concatenate([np.frombuffer(x, kind) for x in table.column(k).to_pylist()]).astype(np.int64) for k, kind in (("ids", np.uint32), ("c", np.int64), ("cls", np.uint8)))
+
+
+def _named(start: Start, parts: int):
+    def run(left: pa.Table, state: pa.Table) -> pa.Table:
+        out = [pa.table(dict(zip("wck", x, strict=True))) for x in (_words(row, state, start, parts) for row in left.to_pylist())]
+        out = pa.concat_tables(out) if out else pa.table({k: pa.array([], pa.int64()) for k in "wck"})
+        return out.rename_columns(["w", "c", "cls"])
 
     return run
 
@@ -266,80 +290,59 @@ def smoothed(table: np.ndarray) -> np.ndarray:
     return (table + PRIOR * share) / (table.sum(1, keepdims=True) + PRIOR)
 
 
+STATE = "part long, block long, ids binary, c binary, cls binary, gain double"
+
+
 def _moves(table: np.ndarray):
-    """Rows sorted by word get the class that makes the word's neighbours likeliest, if likelier than the one they have.
-    A run is held until its end."""
+    """For a part: its words get the class that makes their neighbours likeliest, if likelier than the one they have.
+    ``gain``, in the part's first row, is what that adds while the other words stay."""
     m = len(table)
     move, size = np.log(smoothed(table)), table.sum(0)
     weights = np.concatenate((move, move.T))  # by class before, then by class after, for each class the word may have
     own = np.where(size > 0, -np.log(np.maximum(size, 1)), -1e9)
     own[-2:] = -1e9  # not a word
 
-    def counted(batch: pa.RecordBatch, run: np.ndarray, n_runs: int) -> np.ndarray:
-        """How often each class stands before and after the words of the batch, a row for each run."""
-        w, c = batch.column("w").to_numpy(), batch.column("c").to_numpy()
-        beside = batch.column("beside")
-        bounds_ = np.frombuffer(beside.buffers()[1], np.int32)[beside.offset : beside.offset + len(w) + 1].astype(np.int64)
-        fixed = (w == int(END)) | (c == 0)
-        sizes = np.where(fixed, 0, np.diff(bounds_) // 8)
-        data = np.frombuffer(beside.buffers()[2], np.uint8, count=int(bounds_[-1])) if bounds_[-1] else np.empty(0, np.uint8)
-        data = np.ascontiguousarray(data[bounds_[0] :][np.repeat(~fixed, np.diff(bounds_))]).view(np.int64)
-        return np.bincount(np.repeat(run, sizes) * (2 * m) + (data >> _COUNT_BITS), (data & ((1 << _COUNT_BITS) - 1)).astype(float), n_runs * 2 * m).reshape(n_runs, 2 * m)
-
-    def chosen(w, block, c, cls, first, run, counts) -> pa.RecordBatch:
-        at = np.flatnonzero(first)
-        score = counts @ weights + c[at, None] * own
-        best, has = score.argmax(1), cls[at].astype(np.int64)
-        i = np.arange(len(at))
-        moved = (w[at] != int(END)) & (c[at] > 0) & (best != has)
-        moved[moved] = (score[i, best] > score[i, has] + 1e-9)[moved]
-        to = np.where(moved, best, has).astype(np.int16)
-        return pa.RecordBatch.from_pydict({"w": w, "block": block, "c": c, "first": first, "cls": to[run], "moved": moved[run]})
-
-    def run(batches):
-        # of the run that may go on: its rows' blocks, and sums of what stands beside it
-        held: list[tuple] = []
-        sums = np.zeros(2 * m)
-
-        def done(parts, counts):
-            w, block, c, cls = (np.concatenate(x) for x in zip(*parts, strict=True))
-            first = np.concatenate(([True], w[1:] != w[:-1]))
-            return chosen(w, block, c, cls, first, np.cumsum(first) - 1, counts)
-
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            cols = tuple(batch.column(k).to_numpy() for k in ("w", "block", "c", "cls"))
-            w = cols[0]
-            first = np.concatenate(([True], w[1:] != w[:-1]))
-            runs = np.cumsum(first) - 1
-            counts, cut = counted(batch, runs, int(runs[-1]) + 1), int(np.flatnonzero(first)[-1])
-            if held and held[-1][0][-1] == w[0]:
-                counts[0] += sums
-            elif held:
-                yield done(held, sums[None])
-                held = []
-            if cut:
-                yield done([*held, tuple(x[:cut] for x in cols)], counts[:-1])
-                held = []
-            held.append(tuple(x[cut:].copy() for x in cols))
-            sums = counts[-1].copy()
-        if held:
-            yield done(held, sums[None])
+    def run(beside: pa.Table) -> pa.Table:
+        ids, c, cls = _state(beside)
+        sizes, sides, counts = (np.concatenate([np.frombuffer(x, kind) for x in beside.column(k).to_pylist()]) for k, kind in (("sizes", np.uint16), ("sides", np.uint8), ("counts", np.uint32)))
+        word = np.repeat(ids, sizes)
+        order = np.argsort(word, kind="stable")
+        word, sides, counts = word[order], sides[order], counts[order]
+        n = int(ids.max()) + 1
+        total, has = np.zeros(n, np.int64), np.zeros(n, np.int64)
+        total[ids], has[ids] = c, cls
+        to, gain = has.copy(), 0.0
+        for a in range(0, n, 8192):
+            b = min(n, a + 8192)
+            x, y = np.searchsorted(word, (a, b))
+            dense = np.bincount((word[x:y] - a) * (2 * m) + sides[x:y], counts[x:y], (b - a) * 2 * m).reshape(b - a, 2 * m)
+            score = dense @ weights + total[a:b, None] * own
+            best, i = score.argmax(1), np.arange(b - a)
+            more = score[i, best] - score[i, has[a:b]]
+            moved = (has[a:b] < m - 2) & (total[a:b] > 0) & (more > 1e-9)
+            to[a:b][moved] = best[moved]
+            gain += float(more[moved].sum())
+        ends = np.cumsum([0, *(len(x) // 4 for x in beside.column("ids").to_pylist())])
+        chosen = to[ids].astype(np.uint8)
+        return _rows(
+            STATE,
+            [
+                (p, block, i, t, chosen[a:b].tobytes(), gain if a == 0 else 0.0)
+                for p, block, i, t, a, b in zip(*(beside.column(k).to_pylist() for k in ("part", "block", "ids", "c")), ends, ends[1:], strict=False)
+            ],
+        )
 
     return run
 
 
-def _encoder(start: Start, m: int, discount: float):
+def _encoder(start: Start, m: int, discount: float, parts: int):
     """Blocks with the totals and classes of their words, to texts as class symbols (plus ``m`` for words seen once) with
     the sums that need the totals."""
 
-    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+    def run(left: pa.Table, state: pa.Table) -> pa.Table:
         out = []
-        of = _lookup(right, start)
         for row in left.to_pylist():
-            names = np.frombuffer(row["words"], np.int64)
-            total, cls = of(names)
+            names, total, cls = _words(row, state, start, parts)
             symbol = np.where((total == 1) & (names != int(END)), cls + m, cls)
             tokens = np.frombuffer(row["tokens"], np.uint32)
             at = np.concatenate(([0], np.cumsum(row["n"])[:-1]))
@@ -382,7 +385,8 @@ def _bigrams(n_symbols: int, end: int):
 
 def exchange(n: np.ndarray, free: int, classes: int = CLASSES) -> np.ndarray:
     """Classes of ``len(n)`` symbols from their table of bigram counts. The first ``free`` symbols, in the order of count,
-    are exchanged among ``classes`` classes until none moves; each of the others keeps a class of its own."""
+    are exchanged among ``classes`` classes until a sweep adds less than ``GAIN`` a token; each of the others keeps a class of
+    its own."""
     s = len(n)
     k = min(classes, free)
     of = np.concatenate((np.arange(free) % max(1, k), k + np.arange(s - free))).astype(np.int64)
@@ -392,7 +396,7 @@ def exchange(n: np.ndarray, free: int, classes: int = CLASSES) -> np.ndarray:
     log = lambda x: x * np.log(np.maximum(x, 1e-300))  # noqa: E731  0 log 0 = 0
     slack = 1e-9 * max(1.0, float(n.sum()))  # nats: what rounding may feign, so that the likelihood rises with each move
     while True:
-        moved = False
+        before = likelihood(table)
         for w in range(free):
             right, left = np.bincount(of, n[w], m), np.bincount(of, n[:, w], m)
             both = n[w, w]
@@ -413,14 +417,12 @@ def exchange(n: np.ndarray, free: int, classes: int = CLASSES) -> np.ndarray:
             b = int(np.argmax(np.where(gain >= gain.max() - slack, 1, 0)))
             if gain[a] >= gain[b] - slack:
                 b = a
-            moved |= b != a
             of[w] = b
             table[b] += right
             table[:, b] += left
             table[b, b] += both
-        if not moved:
-            break
-    return of
+        if likelihood(table) <= before + max(slack, GAIN * n.sum()):
+            return of
 
 
 class Model:
@@ -489,56 +491,54 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
     path = f"{shared_dir(spark)}/b-{np.random.default_rng().integers(2**62):x}"
     rows.mapInArrow(_blocks, shape).write.option("compression", "zstd").parquet(path)
     blocks = spark.read.schema(shape).parquet(path)
-    spread = blocks.select("block", "words", "counts").mapInArrow(_spread, "w long, block long, c long")
-    rows = "w long, block long, c long, first boolean, cls short, moved boolean"
-    totals = saved(spread.repartition("w").sortWithinPartitions("w").mapInArrow(_totals, rows))
-    words = totals.where("first and c > 0")
-    t = words.agg(F.sum("c").alias("n"), F.count("*").alias("v"), F.sum(F.when(F.col("c") == 1, 1)).alias("n1"), F.sum(F.when(F.col("c") == 2, 1)).alias("n2")).first()
+    n_rows = blocks.agg(F.sum(F.octet_length("words") / 8).alias("n")).first()["n"] or 0
+    parts = max(LEAST_PARTS, 1 + int(n_rows) // PART_WORDS)
+    spread = blocks.select("block", "words", "counts").mapInArrow(_spread(parts), "part long, block long, w binary, c binary")
+    totals = saved(spread.groupBy("part").applyInArrow(_totals, TOTALS))
+    sums = totals.where("block = -1")
+    t = sums.agg(*[F.sum(k).alias(k) for k in ("n", "v", "n1", "n2")]).first()
     n, v, n1, n2 = (int(t[k] or 0) for k in ("n", "v", "n1", "n2"))
     discount = min(0.95, max(0.05, n1 / (n1 + 2 * n2))) if n1 else 0.05
-    named = words.where(F.col("w") != int(END)).select("w", "c")
-    start = Start(named.orderBy(F.desc("c"), "w").limit(SEEDS).toPandas()["w"].to_numpy(np.int64))
+    common = sums.select("ids", "c").mapInArrow(_commonest, "w long, c long").orderBy(F.desc("c"), "w").limit(SEEDS)
+    start = Start(common.toPandas()["w"].to_numpy(np.int64))
 
     def with_blocks(of: DataFrame, body, shape: str) -> DataFrame:
-        return blocks.groupBy("block").cogroup(of.select("block", "w", "c", "cls").groupBy("block")).applyInArrow(body, shape)
+        return blocks.groupBy("block").cogroup(of.select("part", "block", "ids", "c", "cls").groupBy("block")).applyInArrow(body, shape)
 
     def summed(pairs: DataFrame, size: int) -> np.ndarray:
         got, out = pairs.groupBy("k").agg(F.sum("n").alias("n")).toPandas(), np.zeros(size * size)
         out[got["k"].to_numpy(np.int64)] = got["n"].to_numpy(float)
         return out.reshape(size, size)
 
-    start.of = exchange(summed(with_blocks(totals, _pairs(start), "k long, n long"), start.size), start.free)
+    now = totals.where("block >= 0")
+    start.of = exchange(summed(with_blocks(now, _pairs(start, parts), "k long, n long"), start.size), start.free)
     m = int(start.of.max()) + 1
-    now, last, was = totals, None, -np.inf
+    state, was, last = None, -np.inf, None
     while True:
-        beside = saved(with_blocks(now, _contexts(start, m), "w long, block long, c long, cls short, beside binary"))
-        table = summed(beside.where(F.col("w") == int(END)).select("beside").mapInArrow(_tables(m), "k long, n long"), m)
+        beside = saved(with_blocks(now, _contexts(start, m, parts), BESIDE))
+        table = summed(beside.where("part = -1").select("counts").mapInArrow(_tables(m), "k long, n long"), m)
         new = likelihood(table)
-        if last is not None and new < was + GAIN * n:
-            now, last = (now, last) if new >= was else (last, now)
-            dropped(beside, last)
+        if new < was:  # the sweep made it worse: the classes before it stay
+            dropped(beside)
             break
+        state = beside.where("part >= 0").select("part", "block", "ids", "c", "cls")
+        now = saved(beside.where("part >= 0").groupBy("part").applyInArrow(_moves(table), STATE))
         if last is not None:
             dropped(last)
-        last, was = now, new
-        rest = beside.withColumn("beside", F.when(F.col("w") != int(END), F.col("beside")))
-        now = saved(rest.repartition("w").sortWithinPartitions("w").mapInArrow(_moves(table), rows))
-        moved = now.where("first and moved").limit(1).count()
-        dropped(beside)
-        if not moved:
-            dropped(last)
+        last, was = beside, new
+        if (now.agg(F.sum("gain").alias("g")).first()["g"] or 0.0) <= GAIN * n:
             break
     shape = "doc_id long, held_out boolean, n_tokens long, base double, own double, n_known long, seq binary"
-    coded = saved(with_blocks(now, _encoder(start, m, discount), shape))
+    coded = saved(with_blocks(state, _encoder(start, m, discount, parts), shape))
     pairs = summed(coded.where("not held_out").select("seq").mapInArrow(_bigrams(2 * m, m - 1), "k long, n long"), 2 * m)
     types = np.zeros(m)
-    for r in now.where("first and c > 0").select("w", "c", "cls").mapInArrow(_kinds(start, m), "k long, n long").groupBy("k").agg(F.sum("n").alias("n")).collect():
+    for r in state.groupBy("part").applyInArrow(_kinds(m), "k long, n long").groupBy("k").agg(F.sum("n").alias("n")).collect():
         types[r["k"]] = r["n"]
     pairs = pairs[:, :m] + pairs[:, m:]
     model = Model(pairs[:m] + pairs[m:], start.free, types, discount, np.arange(m), pairs[m:].sum(0), v + 1)
     model.of = np.concatenate((model.of, model.of))
     model.end = m - 1
-    return Fitted(coded, now.where("first and c > 0").select("w", "c", "cls"), model, n, v)
+    return Fitted(coded, with_blocks(state, _named(start, parts), "w long, c long, cls long").where("c > 0").distinct(), model, n, v)
 
 
 def scored(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
