@@ -5,8 +5,8 @@ most frequent words seed ``CLASSES`` classes by exchange on the driver: words mo
 the likelihood most, until none moves.
 All other words start in classes by the size of their count. From there every word of the training texts, however rare,
 is exchanged among all classes in distributed sweeps: its counts beside each class are summed over all blocks, and it
-moves to the class that makes them likeliest under the classes as they were. Sweeps end when the moves found add no more
-than ``GAIN`` nats a token, or when a sweep lowers the likelihood. The end of a text is a class of its own. Shares of a class are counts
+moves to the class that makes them likeliest under the classes as they were. Sweeps end when no word moves or the
+likelihood rises by less than ``GAIN`` a token. The end of a text is a class of its own. Shares of a class are counts
 less a discount, and what the discounts free is the probability that a word comes that training did not see: an equal part
 of it for each of as many such words as training has words, and one. After such a word comes what comes after words seen once. Transitions are smoothed towards the classes' own shares.
 
@@ -30,13 +30,13 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from attrloom.llm.common import dropped, read, saved, shared_dir
+from attrloom.llm.common import dropped, read, saved, shared_dir, written
 from attrloom.llm.hashing import Words, bounds, pieces
 
 FOLDS, HELD_OUT = 7, 2
 CLASSES, SEEDS = 64, 1024
-#: Nats a training token that a sweep's moves are to add.
-GAIN = 0.01
+#: Nats a training token that a sweep is to add for another one to follow.
+GAIN = 1e-3
 BANDS = 40
 #: Words of blocks are dealt in parts by their numbers, of about so many each; at least so many parts.
 PART_WORDS, LEAST_PARTS = 500_000, 24
@@ -489,7 +489,7 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
     shape = "block long, ids array<long>, held array<boolean>, n array<long>, tokens binary, words binary, counts binary"
     spark = docs.sparkSession
     path = f"{shared_dir(spark)}/b-{np.random.default_rng().integers(2**62):x}"
-    rows.mapInArrow(_blocks, shape).write.option("compression", "zstd").parquet(path)
+    written(rows.mapInArrow(_blocks, shape), path, compression="zstd")
     blocks = spark.read.schema(shape).parquet(path)
     n_rows = blocks.agg(F.sum(F.octet_length("words") / 8).alias("n")).first()["n"] or 0
     parts = max(LEAST_PARTS, 1 + int(n_rows) // PART_WORDS)
@@ -518,15 +518,19 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
         beside = saved(with_blocks(now, _contexts(start, m, parts), BESIDE))
         table = summed(beside.where("part = -1").select("counts").mapInArrow(_tables(m), "k long, n long"), m)
         new = likelihood(table)
-        if new < was:  # the sweep made it worse: the classes before it stay
-            dropped(beside)
+        if last is not None and new < was + GAIN * n:
+            if new < was:  # the sweep made it worse: the classes before it stay
+                dropped(beside)
+                break
+            dropped(last)
+            state = beside.where("part >= 0").select("part", "block", "ids", "c", "cls")
             break
         state = beside.where("part >= 0").select("part", "block", "ids", "c", "cls")
         now = saved(beside.where("part >= 0").groupBy("part").applyInArrow(_moves(table), STATE))
         if last is not None:
             dropped(last)
         last, was = beside, new
-        if (now.agg(F.sum("gain").alias("g")).first()["g"] or 0.0) <= GAIN * n:
+        if not now.agg(F.sum("gain").alias("g")).first()["g"]:
             break
     shape = "doc_id long, held_out boolean, n_tokens long, base double, own double, n_known long, seq binary"
     coded = saved(with_blocks(state, _encoder(start, m, discount, parts), shape))

@@ -13,12 +13,15 @@ from pyspark.sql import functions as F
 BLANKS = " \t\n\x0b\f\r"
 WORD = r"[^\x20\x09-\x0D]+"
 GAP = r"[\x20\x09-\x0D]+"
+SHUFFLES_GO = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def shared_dir(spark: SparkSession) -> str:
     """The folder all executors see: ``spark.checkpoint.dir``, or one of our own where that is unset (tests)."""
     path = spark.conf.get("spark.checkpoint.dir", None)
     if not path:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         path = "file://" + tempfile.mkdtemp(prefix="attrloom-")
         spark.conf.set("spark.checkpoint.dir", path)
     return path
@@ -28,10 +31,21 @@ def saved(df: DataFrame) -> DataFrame:
     """``df`` written as Parquet to the shared folder and read again: cuts lineage, survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/t-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    written(df, path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def written(df: DataFrame, path: str, **options: str) -> None:
+    """Writes ``df`` as Parquet; the shuffles behind it, which no later plan reads, are removed when it is written."""
+    conf = df.sparkSession.conf
+    was = conf.get(SHUFFLES_GO, "false")
+    conf.set(SHUFFLES_GO, "true")
+    try:
+        df.write.options(**options).parquet(path)
+    finally:
+        conf.set(SHUFFLES_GO, was)
+
+
 def dropped(*tables: DataFrame) -> None:
     """Removes tables that ``saved`` wrote and nothing reads any more, and lets go of shuffles that are done."""
     for df in tables:
