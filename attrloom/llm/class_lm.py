@@ -348,7 +348,7 @@ def _encoder(start: Start, m: int, discount: float, parts: int):
             at = np.concatenate(([0], np.cumsum(row["n"])[:-1]))
             add = lambda x: np.add.reduceat(x[tokens], at)
             known = np.log10(np.where(total > 0, total - discount, 1.0))
-            for i, held, n, base, own, k, seq in zip(row["ids"], row["held"], row["n"], add(np.log10(total + 1.0)), add(known), add((total > 0).astype(np.int64)), np.split(symbol[tokens].astype(np.uint16), at[1:]), strict=True):
+            for i, held, n, base, own, k, seq in zip(row["ids"], row["held"], row["n"], add(np.log10(total + 1.0)), add(known), add((total > 0).astype(np.int64)), np.split(symbol[tokens].astype(np.uint8), at[1:]), strict=True):
                 out.append((i, held, n, float(base), float(own), int(k), seq.tobytes()))
         cols = list(zip(*out, strict=True)) or [[]] * 7
         kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.float64(), pa.float64(), pa.int64(), pa.binary()]
@@ -359,7 +359,7 @@ def _encoder(start: Start, m: int, discount: float, parts: int):
 
 def _joined(column: pa.Array, end: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Symbols of a batch's texts, the symbol before each (an end before the first), and where texts begin."""
-    data = [np.frombuffer(x, np.uint16) for x in column.to_pylist()]
+    data = [np.frombuffer(x, np.uint8) for x in column.to_pylist()]
     now = np.concatenate(data).astype(np.int64)
     at = np.concatenate(([0], np.cumsum([len(x) for x in data])[:-1]))
     before = np.empty_like(now)
@@ -494,7 +494,7 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
     n_rows = blocks.agg(F.sum(F.octet_length("words") / 8).alias("n")).first()["n"] or 0
     parts = max(LEAST_PARTS, 1 + int(n_rows) // PART_WORDS)
     spread = blocks.select("block", "words", "counts").mapInArrow(_spread(parts), "part long, block long, w binary, c binary")
-    totals = saved(spread.groupBy("part").applyInArrow(_totals, TOTALS))
+    totals = saved(spread.groupBy("part").applyInArrow(_totals, TOTALS), compression="zstd")
     sums = totals.where("block = -1")
     t = sums.agg(*[F.sum(k).alias(k) for k in ("n", "v", "n1", "n2")]).first()
     n, v, n1, n2 = (int(t[k] or 0) for k in ("n", "v", "n1", "n2"))
@@ -513,9 +513,10 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
     now = totals.where("block >= 0")
     start.of = exchange(summed(with_blocks(now, _pairs(start, parts), "k long, n long"), start.size), start.free)
     m = int(start.of.max()) + 1
-    state, was, last = None, -np.inf, None
+    state, was, last, given = None, -np.inf, None, totals
     while True:
-        beside = saved(with_blocks(now, _contexts(start, m, parts), BESIDE))
+        beside = saved(with_blocks(now, _contexts(start, m, parts), BESIDE), compression="zstd")
+        dropped(given)
         table = summed(beside.where("part = -1").select("counts").mapInArrow(_tables(m), "k long, n long"), m)
         new = likelihood(table)
         if last is not None and new < was + GAIN * n:
@@ -526,14 +527,14 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
             state = beside.where("part >= 0").select("part", "block", "ids", "c", "cls")
             break
         state = beside.where("part >= 0").select("part", "block", "ids", "c", "cls")
-        now = saved(beside.where("part >= 0").groupBy("part").applyInArrow(_moves(table), STATE))
+        now = given = saved(beside.where("part >= 0").groupBy("part").applyInArrow(_moves(table), STATE), compression="zstd")
         if last is not None:
             dropped(last)
         last, was = beside, new
         if not now.agg(F.sum("gain").alias("g")).first()["g"]:
             break
     shape = "doc_id long, held_out boolean, n_tokens long, base double, own double, n_known long, seq binary"
-    coded = saved(with_blocks(state, _encoder(start, m, discount, parts), shape))
+    coded = saved(with_blocks(state, _encoder(start, m, discount, parts), shape), compression="zstd")
     pairs = summed(coded.where("not held_out").select("seq").mapInArrow(_bigrams(2 * m, m - 1), "k long, n long"), 2 * m)
     types = np.zeros(m)
     for r in state.groupBy("part").applyInArrow(_kinds(m), "k long, n long").groupBy("k").agg(F.sum("n").alias("n")).collect():

@@ -27,11 +27,11 @@ def shared_dir(spark: SparkSession) -> str:
     return path
 
 
-def saved(df: DataFrame) -> DataFrame:
+def saved(df: DataFrame, **options: str) -> DataFrame:
     """``df`` written as Parquet to the shared folder and read again: cuts lineage, survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/t-{uuid.uuid4().hex}"
-    written(df, path)
+    written(df, path, **options)
     return spark.read.schema(df.schema).parquet(path)
 
 

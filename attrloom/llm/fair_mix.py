@@ -2,9 +2,10 @@
 
 Each source is a queue of its documents in a seeded shuffle, served up to ``max_epochs`` times over. A copy's virtual
 finish time is its source's running total of words divided by the source's target, so that all queues that the targets
-fill reach time 1 together; the mixture is the copies in the order of these times, cut where the words served reach the
-total budget. As the targets add up to the budget, that cut is the time 1, and the copy that straddles it gives the
-words served before it.
+fill reach time 1 together. Copies whose service begins before time 1 are eligible. The mixture is the eligible copies in
+the order of their finish times, cut where the running total reaches the total budget: ``mixture`` takes whole copies, and
+``taken`` counts words, where a copy that straddles time 1 gives those served before it. The order is cut in ranges of
+finish time, whose totals are summed first, so that the running total needs no task of its own.
 
 Targets: sources by code point, null last, weigh 1, 2, 3 in turn and share the budget (all words) by weight; none may
 exceed ``max_epochs`` times its size, and what is cut off goes to the others by weight until none is above. One pass
@@ -51,8 +52,8 @@ def targets(sources: DataFrame, max_epochs: int = MAX_EPOCHS) -> DataFrame:
 
 
 def schedule(docs: DataFrame, text: str = "text", source: str = "source", key: str = "doc_id", seed: str = SEED, max_epochs: int = MAX_EPOCHS, keep: list[str] | None = None) -> DataFrame:
-    """``row`` (the columns ``keep`` of ``docs``, by default all), ``g``, ``size``, ``source_size``, ``target``, ``shuffle`` and ``copies``, an array
-    of ``(epoch, finish, served)`` for the copies that the mixture serves from."""
+    """``row`` (the columns ``keep`` of ``docs``, by default all), ``g``, ``size``, ``source_size``, ``target``, ``shuffle``, ``start`` (the source's
+    words before) and ``copies``, an array of ``(epoch, finish, served)`` for the eligible copies."""
     nb = bucket_count(docs.count())
     row = F.struct(*[F.col(f"`{c}`") for c in keep or docs.columns]).alias("row")
     df = docs.select(row, group_key(source).alias("g"), shuffle_key(seed, key).alias("shuffle"), n_words(F.col(f"`{text}`")).alias("size"))
@@ -71,20 +72,57 @@ def schedule(docs: DataFrame, text: str = "text", source: str = "source", key: s
         return F.struct(e.cast("int").alias("epoch"), finish.alias("finish"), F.greatest(F.lit(0), F.least(F.col("size"), goal - begins)).cast("long").alias("served"))
 
     copies = F.filter(F.transform(F.sequence(F.lit(0), F.lit(max_epochs - 1)), copy), lambda c: c["served"] > 0)
-    return df.select("row", "g", "size", "source_size", "target", "shuffle", copies.alias("copies"))
+    return df.select("row", "g", "size", "source_size", "target", "shuffle", start.alias("start"), copies.alias("copies"))
+
+
+ORDER = ["finish", "g", "epoch", "shuffle", "start"]
+
+
+def in_order(copies: DataFrame, size: str, ranges: int, by: list[str]) -> DataFrame:
+    """``copies`` with ``before``, the total of ``size`` of the copies that stand before in the order ``by``, of which the
+    first is a finish time. Times after 1 are one range: of each source, one copy has such a time."""
+    df = copies.withColumn("range", F.floor(F.least(F.lit(1.0), F.col("finish")) * ranges).cast("long"))
+    df = df.withColumn("range", F.when(F.col("finish") > 1, ranges + 1).otherwise(F.col("range")))
+    totals = saved(df.groupBy("range").agg(F.sum(size).alias("total")))
+    starts = running_starts(totals, [], "range", "total", "ahead").select("range", "ahead")
+    inside = Window.partitionBy("range").orderBy(*by).rowsBetween(Window.unboundedPreceding, -1)
+    df = df.withColumn("inside", F.coalesce(F.sum(size).over(inside), F.lit(0)))
+    return df.join(starts, "range").withColumn("before", F.col("ahead") + F.col("inside")).drop("range", "ahead", "inside")
+
+
+def taken(docs: DataFrame, keep: list[str], **how) -> DataFrame:
+    """The columns ``keep``, ``size``, ``source_size``, ``target`` and ``taken``: the words that the mixture takes of each row."""
+    plan = saved(schedule(docs, keep=keep, **how))
+    row = [F.col("row")[c].alias(c) for c in keep]
+    figures = ["size", "source_size", "target"]
+    budget, n = plan.agg(F.sum("size").alias("b"), F.count("*").alias("n")).first()
+    copies = plan.select("row", "g", "start", "shuffle", *figures, F.explode("copies").alias("c")).select("*", "c.epoch", F.least(F.lit(1.0), "c.finish").alias("finish"), "c.served").drop("c")
+    cut = in_order(copies, "served", bucket_count(n), ORDER).withColumn("served", F.greatest(F.lit(0), F.least("served", F.lit(budget or 0) - F.col("before"))).cast("long"))
+    # a row with words is known by its source and what stands before it
+    some = cut.groupBy("g", "start").agg(F.first("row").alias("row"), *[F.first(c).alias(c) for c in figures], F.sum("served").alias("taken"))
+    none = plan.where(F.size("copies") == 0).withColumn("taken", F.lit(0).cast("long"))
+    return some.select(*row, *figures, "taken").unionAll(none.select(*row, *figures, "taken"))
 
 
 def mixture(docs: DataFrame, **how) -> DataFrame:
-    """The mixture as whole rows in the order of virtual finish times (a range sort): a copy is in it when half of its
-    words or more are served before the cut. Rows without words are in it once."""
+    """The mixture as whole rows in the order of virtual finish times (a range sort), cut at the copy that comes nearest to
+    the budget. Rows without words are in it once."""
     df = schedule(docs, **how)
-    whole = F.filter("copies", lambda c: 2 * c["served"] >= F.col("size"))
     empty = F.array(F.struct(F.lit(0).alias("epoch"), F.lit(0.0).alias("finish"), F.lit(0).cast("long").alias("served")))
-    df = df.withColumn("copy", F.explode(F.when(F.col("size") == 0, empty).otherwise(whole)))
-    return df.orderBy("copy.finish", "g", "copy.epoch", "shuffle").select("row.*")
+    figures = saved(df.select("g", "shuffle", "start", "size", "copies"))
+    budget = figures.agg(F.sum("size")).first()[0] or 0
+    copies = figures.select("g", "shuffle", "start", "size", F.explode("copies").alias("c")).select("*", "c.epoch", "c.finish")
+    # those that finish by time 1 are within the budget; of each source one copy more is eligible
+    sure = copies.where("finish <= 1").agg(F.sum("size")).first()[0] or 0
+    late = Window.orderBy(*ORDER).rowsBetween(Window.unboundedPreceding, -1)
+    late = copies.where("finish > 1").withColumn("before", F.coalesce(F.sum("size").over(late), F.lit(0)) + sure)
+    last = late.where(2 * F.col("before") + F.col("size") <= 2 * budget).agg(F.max(F.struct("finish", "g")).alias("m")).first()["m"]
+    df = df.withColumn("copy", F.explode(F.when(F.col("size") == 0, empty).otherwise(F.col("copies"))))
+    ahead = F.col("copy.finish") <= 1
+    if last is not None:
+        ahead |= F.struct("copy.finish", "g") <= F.struct(F.lit(last["finish"]), F.lit(last["g"]))
+    return df.where(ahead).orderBy("copy.finish", "g", "copy.epoch", "shuffle").select("row.*")
 
 
 def query(spark, sf_dir: str) -> DataFrame:
-    df = schedule(read(spark, sf_dir, "documents"), keep=["doc_id"])
-    taken = F.aggregate("copies", F.lit(0).cast("long"), lambda a, c: a + c["served"])
-    return df.select("row.doc_id", "size", "source_size", "target", taken.alias("taken"))
+    return taken(read(spark, sf_dir, "documents"), ["doc_id"])

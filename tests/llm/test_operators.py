@@ -80,7 +80,19 @@ def test_mix_meets_targets(spark):
     for taken, target, size in by.values():
         assert abs(taken - target) <= 1 and target <= 3 * size + 1e-6
     assert by["s9"][1] == 15.0
+    served = {r["doc_id"]: r["taken"] for r in got}
+    again = {r["doc_id"]: r["taken"] for r in fair_mix.taken(docs(spark, rows), ["doc_id"]).collect()}
+    assert again == served and len(again) == len(rows)
     mixed = fair_mix.mixture(docs(spark, rows))
+    # whole copies in the order of finish times, up to the one that ends nearest to the budget
+    plan = fair_mix.schedule(docs(spark, rows), keep=["doc_id"]).selectExpr("row.doc_id", "g", "size", "shuffle", "inline(copies)").collect()
+    want, run = [], 0
+    for r in sorted(plan, key=lambda r: (r["finish"], r["g"], r["epoch"], r["shuffle"])):
+        if 2 * run + r["size"] > 2 * total and r["finish"] > 1:
+            break
+        run += r["size"]
+        want.append(r["doc_id"])
+    assert [r["doc_id"] for r in mixed.collect()] == want
     assert mixed.columns == [f.split()[0] for f in DOCS.split(", ")]
     assert max(r["count"] for r in mixed.groupBy("doc_id").count().collect()) <= 3
 
