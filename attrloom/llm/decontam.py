@@ -12,7 +12,8 @@ walks the postings, skips by pivots and block maxima, and scores what remains. A
 holds enough of the question's word triples and of the answer's.
 
 The index is built from groups of at most ``GROUP_ITEMS`` items or ``GROUP_WORDS`` words, each sent to the executors on
-its own, so that what is sent is bounded and a larger test set takes more passes.
+its own, so that what is sent is bounded and a larger test set takes more passes. Counts of words, items and lengths cover
+all items, so that scores are the same for any size of group.
 
 Edge cases. Null and empty texts, and items without words: never contaminated, never matched. Items of one sentence: the
 last three words are the answer. Very long texts: passages cover the whole, one piece of text in memory at a time. Repeated items
@@ -27,13 +28,15 @@ import re
 from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from attrloom.llm.common import read
+from attrloom.llm.common import read, saved
 from attrloom.llm.hashing import Words, pieces
 
 K1, B = 1.2, 0.75
@@ -65,7 +68,8 @@ def question_and_answer(text: str) -> tuple[str, str]:
 
 
 class Index:
-    def __init__(self, items: list[tuple[int, str]]) -> None:
+    def __init__(self, items: list[tuple[int, str]], corpus: tuple[int, float, dict[int, int]] | None = None) -> None:
+        """``corpus``: how many items there are in all, their mean length, and how many have each word; else of ``items``."""
         words = letters()
         self.items, self.grams, docs = [], [], []
         for item, text in items:
@@ -79,8 +83,7 @@ class Index:
             self.grams.append((set(grams[:first]) or set(grams), set(grams[first:])))
             docs.append(both)
         self.longest = max(map(len, docs), default=1)
-        df = Counter(w for d in docs for w in set(d))
-        n, mean = len(docs), sum(map(len, docs)) / max(1, len(docs))
+        n, mean, df = corpus or (len(docs), sum(map(len, docs)) / max(1, len(docs)), Counter(w for d in docs for w in set(d)))
         shares: dict[int, list[tuple[int, float]]] = {}
         for i, d in enumerate(docs):
             s = {w: math.log(1 + (n - df[w] + 0.5) / (df[w] + 0.5)) * tf * (K1 + 1) / (tf + K1 * (1 - B + B * len(d) / mean)) for w, tf in Counter(d).items()}
@@ -217,25 +220,52 @@ def _matched(index: Index):
     return run
 
 
-def groups(items: DataFrame) -> Iterator[list[tuple[int, str]]]:
-    """The test items in groups of bounded size."""
-    group, n = [], 0
-    for r in items.where("text is not null").orderBy("item_id").toLocalIterator():
-        group.append((r["item_id"], r["text"]))
-        n += len(r["text"].split())
-        if len(group) >= GROUP_ITEMS or n >= GROUP_WORDS:
+def _item_words(batches):
+    """Distinct words of each item; a null word has the item's length."""
+    words = letters()
+    for batch in batches:
+        for text in batch.column(0).to_pylist():
+            if h := [x for part in question_and_answer(text) for x in _hashes(part, words)]:
+                own = np.unique(np.array(h, np.uint64)).view(np.int64)
+                yield pa.RecordBatch.from_pydict({"h": pa.array([None, *own.tolist()], pa.int64()), "n": pa.array([len(h), *[1] * len(own)], pa.int64())})
+
+
+def indexes(items: DataFrame) -> Iterator[Index]:
+    """Indexes of groups of the test items, each group of bounded size."""
+    items = items.where("text is not null")
+
+    def groups() -> Iterator[list[tuple[int, str]]]:
+        group, n = [], 0
+        for r in items.orderBy("item_id", "text").toLocalIterator():
+            group.append((r["item_id"], r["text"]))
+            n += len(r["text"].split())
+            if len(group) >= GROUP_ITEMS or n >= GROUP_WORDS:
+                yield group
+                group, n = [], 0
+        if group:
             yield group
-            group, n = [], 0
-    if group:
-        yield group
+
+    several = groups()
+    first, second = next(several, None), next(several, None)
+    if second is None:
+        if first is not None:
+            yield Index(first)
+        return
+    counts = saved(items.select("text").mapInArrow(_item_words, "h long, n long").groupBy("h").agg(F.sum("n").alias("n"), F.count("*").alias("items")))
+    total = counts.where("h is null").first()
+    for group in chain((first, second), several):
+        vocabulary = {x for _, t in group for part in question_and_answer(t) for x in _hashes(part, letters())}
+        asked = items.sparkSession.createDataFrame(pd.DataFrame({"h": np.array(sorted(vocabulary), np.uint64).view(np.int64)}), "h long")
+        df = {r["h"] & (1 << 64) - 1: r["n"] for r in counts.join(asked, "h").toLocalIterator()}
+        yield Index(group, (total["items"], total["n"] / total["items"], df) if total else None)
 
 
 def matched(docs: DataFrame, items: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
     """A row for each row of ``docs``, with the items it holds."""
     none = F.array().cast("array<long>")
     rows = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"), none.alias("item_ids"), F.lit(0.0).alias("best_score"))
-    for group in groups(items.select("item_id", "text")):
-        rows = rows.mapInArrow(_matched(Index(group)), PASSED)
+    for index in indexes(items.select("item_id", "text")):
+        rows = rows.mapInArrow(_matched(index), PASSED)
     n = F.size("item_ids").cast("long")
     return rows.select("doc_id", (n > 0).alias("contaminated"), n.alias("n_items"), F.sort_array("item_ids").alias("item_ids"), "best_score")
 
@@ -245,8 +275,8 @@ def clean_documents(docs: DataFrame, items: DataFrame) -> DataFrame:
     kept = [f"`{c}`" for c in docs.columns]
     row = docs.select(F.struct(*kept).alias("row"), F.col("text"), F.array().cast("array<long>").alias("item_ids"), F.lit(0.0).alias("best_score"))
     shape = f"row {row.schema['row'].dataType.simpleString()}, text string, item_ids array<long>, best_score double"
-    for group in groups(items.select("item_id", "text")):
-        row = row.mapInArrow(_matched(Index(group)), shape)
+    for index in indexes(items.select("item_id", "text")):
+        row = row.mapInArrow(_matched(index), shape)
     return row.where(F.size("item_ids") == 0).select("row.*")
 
 

@@ -3,14 +3,15 @@
 Tokens are tags, told apart by their path, and text runs with their path. A token's occurrence vector says how often each
 page of its host has it; vectors are summed as numbers, so that a host's pages never meet in one task. Tokens of one
 host with equal vectors form a class; classes of tags that hold on half of the host's pages or more, nested by their
-paths, are the host's template, and runs that stand on nearly all of its differing pages are the template's fixed text.
-What lies between template tags are slots. Main text is what the slots hold inside the article: blocks outside fixed
-text and outside elements that by tag, class, id or role are menus, headers, footers, sidebars, notices, adverts, forms
-or reader comments. Pages without an article element give the slots that hold most of the running text. Hosts with too
-few pages for classes are read by their pages' own structure.
+paths, are the host's template, and runs that stand on nearly all of its differing pages are the template's fixed text,
+whatever their length. What lies between template tags are slots. Main text is what the slots hold inside the article, or
+on the page where it marks none: blocks outside fixed text and outside elements that by tag, class, id or role are menus,
+headers, footers, sidebars, notices, adverts, forms or reader comments; a slot of nothing but ``MENU`` links or more, beside
+others, is a menu too. Where a host has few differing pages, its fixed text goes only from outside the article, and only
+where it is less than half of a page's text. Hosts with fewer than three are read by their pages' own structure.
 
 Edge cases. Null and empty pages: empty text. A null url: the page has no host and no template. Copies of a page: fixed
-text needs many differing pages, so copies alone make none. Repeated rows: each has its own result. Unclosed and stray tags are read as
+text needs differing pages, so copies alone make none. Repeated rows: each has its own result. Unclosed and stray tags are read as
 browsers read them; a tag cut off by the end of the page is no text. Long pages are read whole, one at a time. No rows:
 no rows. Extra columns are not read.
 """
@@ -45,8 +46,8 @@ UNWANTED = frozenset(
     "respond discussion breadcrumb breadcrumbs pagination pager popup modal overlay widget toolbar copyright disclaimer gdpr complementary contentinfo search hidden".split()
 )
 #: A template's tags hold on this part of a host's pages, its fixed text on that part and on so many bits of differing pages.
-TAG_SUPPORT, TEXT_SUPPORT, LEAST_PAGES, LEAST_BITS = 0.5, 0.9, 3, 14
-LONGEST_FIXED = 400
+TAG_SUPPORT, TEXT_SUPPORT, LEAST_PAGES, LEAST_BITS, MANY_BITS = 0.5, 0.9, 3, 3, 14
+MENU = 3
 BROADCAST_BYTES = 32_000_000
 
 _TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*(?=>|\Z)|[^>]*)(?:>|\Z)""", re.S)
@@ -177,12 +178,12 @@ def _blocks(page: Page) -> Iterator[tuple[str, int, int]]:
 
 
 def tokens(page: Page) -> tuple[dict[int, int], set[int]]:
-    """How often the page has each tag token, and its short text tokens."""
+    """How often the page has each tag token, and its text tokens."""
     tags: dict[int, int] = {}
     for e in page.elements[1:]:
         k = _hash("<", e.path)
         tags[k] = tags.get(k, 0) + 1
-    return tags, {_hash("t", page.elements[e].path, text) for text, e, _ in _blocks(page) if len(text) <= LONGEST_FIXED}
+    return tags, {_hash("t", page.elements[e].path, text) for text, e, _ in _blocks(page)}
 
 
 def main_text(page: Page, template: frozenset[int]) -> str:
@@ -210,20 +211,27 @@ def main_text(page: Page, template: frozenset[int]) -> str:
         slot_of[i] = slot
     slot_of[n] = slot
     any_article = any(inside)
-    kept: list[tuple[str, int]] = []
-    mass: dict[int, int] = {}
+    kept: list[tuple[str, int, bool]] = []
+    links: dict[int, int] = {}
+    running: set[int] = set()
     for text, e, s in _blocks(page):
         if out[e] or any_article and not inside[e] or header[e] and not heading[e]:
             continue
-        if template and len(text) <= LONGEST_FIXED and _hash("t", elements[e].path, text) in template:
+        h = _hash("t", elements[e].path, text) if template else 0
+        if template and h in template:
             continue
-        kept.append((text, slot_of[s - 1]))
-        if not link[e]:
-            mass[kept[-1][1]] = mass.get(kept[-1][1], 0) + len(text)
-    if not any_article and template and mass:
-        least = 0.2 * max(mass.values())
-        kept = [(t, s) for t, s in kept if mass.get(s, 0) >= least]
-    return "\n\n".join(t for t, _ in kept)
+        k = slot_of[s - 1]
+        kept.append((text, k, bool(template) and ~h in template and not inside[e]))
+        if link[e]:
+            links[k] = links.get(k, 0) + 1
+        else:
+            running.add(k)
+    fixed = sum(len(t) for t, _, maybe in kept if maybe)
+    if 2 * fixed < sum(len(t) for t, _, _ in kept):
+        kept = [x for x in kept if not x[2]]
+    if not any_article and template and running:
+        kept = [x for x in kept if x[1] in running or links.get(x[1], 0) < MENU]
+    return "\n\n".join(t for t, _, _ in kept)
 
 
 def _counted(batches):
@@ -257,6 +265,8 @@ def templates(pages: DataFrame) -> DataFrame:
     hosts = df.where("token = 0 and not is_text").select("host", F.col("pages").alias("all_pages"), F.bit_count("bits").alias("all_bits"))
     df = df.where("token != 0").join(hosts, "host").where(F.col("pages") >= TAG_SUPPORT * F.col("all_pages")).where(f"all_pages >= {LEAST_PAGES}")
     texts = df.where("is_text").where((F.col("pages") >= TEXT_SUPPORT * F.col("all_pages")) & (F.bit_count("bits") >= TEXT_SUPPORT * F.col("all_bits")) & (F.col("all_bits") >= LEAST_BITS))
+    # of a host with few differing pages, told apart by the complement of the number
+    texts = texts.withColumn("token", F.when(F.col("all_bits") >= MANY_BITS, F.col("token")).otherwise(F.bitwise_not("token")))
     classes = df.where("not is_text").groupBy("host", "pages", "vector").agg(F.collect_list("token").alias("class")).where(F.size("class") > 1)
     parts = classes.select("host", F.explode("class").alias("token")).union(texts.select("host", "token"))
     return parts.groupBy("host").agg(F.sort_array(F.collect_list("token")).alias("template"))

@@ -324,6 +324,21 @@ def test_decontamination_in_groups(spark, monkeypatch):
     assert got == {i: sorted([i % 5, (i + 1) % 5]) for i in range(5)}
 
 
+def test_decontamination_scores_do_not_depend_on_groups(spark, monkeypatch):
+    rng = random.Random(17)
+    items = [(i, prose(rng, rng.randrange(6, 40), 120)) for i in range(30)]
+    rows = []
+    for i in range(120):  # items with some of their words lost, about the threshold
+        w = items[i % 30][1].split()
+        rows.append((i, " ".join([*prose(rng, 20, 4000).split(), *w[int(len(w) * rng.uniform(0.1, 0.6)) :]]), "s"))
+    table = spark.createDataFrame(items, "item_id long, text string")
+    results = []
+    for size in (50_000, 7, 2):
+        monkeypatch.setattr(decontam, "GROUP_ITEMS", size)
+        results.append({r["doc_id"]: (r["item_ids"], round(r["best_score"], 9)) for r in decontam.matched(docs(spark, rows), table).collect()})
+    assert results[0] == results[1] == results[2] and 20 < sum(bool(x) for x, _ in results[0].values()) < 110
+
+
 # ---- 8 ---------------------------------------------------------------------------------------------------------------
 
 
@@ -471,6 +486,23 @@ def test_extraction_deduces_templates(spark):
         assert got[i]["text"] == want and got[i]["n_chars"] == len(want)
 
 
+def test_extraction_keeps_short_slots_and_drops_long_fixed_text(spark):
+    rng = random.Random(18)
+    legal = prose(rng, 120, 5000)  # over 400 characters, no telling names
+    rows = []
+    for i in range(5):
+        title, lead, body, tail = (prose(rng, n, 5000) for n in (4, 9, 200, 6))
+        html = f"<html><body><h1>{title}</h1><div><p>{lead}</p></div><div><p>{body}</p></div><div><p>{tail}</p></div><table><tr><td>{legal}</td></tr></table></body></html>"
+        rows.append((i, f"http://few.example/{i}", html, "\n\n".join((title, lead, body, tail))))
+    same = prose(rng, 150, 5000)  # near copies on a host of their own keep their text
+    rows += [(10 + i, "http://near.example/", f"<html><body><div><p>{same}</p><p>no {i}</p></div></body></html>", f"{same}\n\nno {i}") for i in range(4)]
+    df = spark.createDataFrame([r[:3] for r in rows], "page_id long, url string, html string")
+    got = {r["page_id"]: r["text"] for r in template_extract.extracted(df).collect()}
+    assert got == {i: want for i, _, _, want in rows}
+    # the template decides here: a page read alone keeps the legal text
+    assert sum(template_extract.main_text(template_extract.parse(h), frozenset()) != got[i] for i, _, h, _ in rows) == 5
+
+
 # ---- 3 ---------------------------------------------------------------------------------------------------------------
 
 
