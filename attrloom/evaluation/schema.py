@@ -56,9 +56,9 @@ def attribute_rows(relations: list[str]) -> str:
 TOKENS = "list_distinct(list_filter(list_concat(string_split_regex(lower({0}), '\\s+'), string_split_regex(lower({0}), '[^a-z0-9]+')), lambda t: t <> ''))"
 
 
-def short_values_sql(relations: list[str] = GOLD_RELATIONS) -> str:
+def keyword_values_sql(relations: list[str] = GOLD_RELATIONS) -> str:
     out = [f"SELECT '{r}.{a}' AS attr_id, {a} AS value FROM {r}" for r in relations for a, c in ATTRIBUTES[r] if c == "text"]
-    return f"SELECT DISTINCT attr_id, value FROM ({' UNION ALL '.join(out)}) WHERE length(value) <= 64 AND trim(value) <> ''"
+    return f"SELECT DISTINCT attr_id, value FROM ({' UNION ALL '.join(out)}) WHERE trim(value) <> ''"
 
 
 def labels_sql(relations: list[str] = GOLD_RELATIONS) -> str:

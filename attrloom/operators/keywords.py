@@ -1,4 +1,4 @@
-"""Keyword index over short values and schema labels, and three ways to match keywords."""
+"""Keyword index over values of any length and schema labels, and three ways to match keywords."""
 
 from __future__ import annotations
 
@@ -8,37 +8,42 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from attrloom.functions.text import LONG, dice, edit_similarity, tokens, trigrams
+from attrloom.shared import saved
 from attrloom.sources.catalog import attributes, load
 
 
-def short_values(spark: SparkSession, sf_dir: str, relations: list[str], longest: int = LONG) -> DataFrame:
-    """Distinct ``(attr_id, value)`` of text attributes, values up to ``longest`` characters: what keywords can name."""
+def keyword_values(spark: SparkSession, sf_dir: str, relations: list[str]) -> DataFrame:
+    """Distinct ``(attr_id, value, tokens)`` of text attributes. Values of any length have the tokens of their whole text;
+    those over ``LONG`` characters are known by their digest, so that no text is shuffled for its identity."""
     frames = []
     for r in relations:
         cols = [(a, n) for a, _, n, c in attributes(spark, sf_dir, [r]) if c == "text"]
         if cols:
             cells = F.array(*[F.struct(F.lit(a).alias("attr_id"), F.col(n).alias("value")) for a, n in cols])
             frames.append(load(spark, sf_dir, r).select(F.explode(cells).alias("c")).select("c.*"))
-    df = reduce(DataFrame.unionByName, frames)
-    return df.where((F.length("value") <= longest) & (F.trim("value") != "")).distinct()
+    df = reduce(DataFrame.unionByName, frames).where(F.trim("value") != "")
+    short = df.where(F.length("value") <= LONG).distinct().withColumn("tokens", tokens(F.col("value")))
+    long = df.where(F.length("value") > LONG).select("attr_id", F.md5("value").alias("value"), tokens(F.col("value")).alias("tokens"))
+    return short.unionByName(long.dropDuplicates(["attr_id", "value"]))
 
 
 def labels(nodes: DataFrame) -> DataFrame:
     """Schema labels as values of their own node."""
-    return nodes.select(F.col("node_id").alias("attr_id"), F.coalesce("attribute", "relation").alias("value"))
+    df = nodes.select(F.col("node_id").alias("attr_id"), F.coalesce("attribute", "relation").alias("value"))
+    return df.withColumn("tokens", tokens(F.col("value")))
 
 
 def postings(values: DataFrame) -> DataFrame:
     """``(token, attr_id, n_values)``: in how many distinct values of an attribute a token stands."""
-    return values.select("attr_id", F.explode(tokens(F.col("value"))).alias("token")).groupBy("token", "attr_id").agg(F.count("*").alias("n_values"))
+    return values.select("attr_id", F.explode("tokens").alias("token")).groupBy("token", "attr_id").agg(F.count("*").alias("n_values"))
 
 
 def match_tfidf(spark: SparkSession, keywords: list[str], values: DataFrame, schema_labels: DataFrame, min_similarity: float = 0.3) -> DataFrame:
     """``(keyword, node_id, on_label, similarity, n_values)``: the best cosine of a keyword's tokens with a value of an
     attribute, or with a label. Only values that share a token with a keyword get vectors."""
     asked = spark.createDataFrame([(k,) for k in keywords], "keyword string").withColumn("token", F.explode(tokens(F.col("keyword"))))
-    all_values = values.withColumn("on_label", F.lit(False)).unionByName(schema_labels.withColumn("on_label", F.lit(True)))
-    entries = all_values.select("attr_id", "value", "on_label", F.explode(tokens(F.col("value"))).alias("token"))
+    all_values = saved(values.withColumn("on_label", F.lit(False)).unionByName(schema_labels.withColumn("on_label", F.lit(True))))
+    entries = all_values.select("attr_id", "value", "on_label", F.explode("tokens").alias("token"))
     n = all_values.count()
     df = entries.groupBy("token").agg(F.count("*").alias("df"))
     idf = F.log(F.lit(1.0 + n) / (1 + F.col("df"))) + 1
@@ -60,7 +65,7 @@ def match_tfidf(spark: SparkSession, keywords: list[str], values: DataFrame, sch
 def _against_tokens(spark: SparkSession, keywords: list[str], values: DataFrame, schema_labels: DataFrame, score, min_similarity: float) -> DataFrame:
     asked = spark.createDataFrame([(k, k.lower()) for k in keywords], "keyword string, low string")
     both = values.unionByName(schema_labels)
-    words = both.select("attr_id", F.explode(tokens(F.col("value"))).alias("token")).distinct()
+    words = both.select("attr_id", F.explode("tokens").alias("token")).distinct()
     pairs = words.join(F.broadcast(asked), F.abs(F.length("token") - F.length("low")) <= F.greatest(F.length("token"), F.length("low")) * (1 - min_similarity) + 2)
     df = pairs.withColumn("s", score(F.col("low"), F.col("token"))).where(F.col("s") >= min_similarity)
     return df.groupBy("keyword", F.col("attr_id").alias("node_id")).agg(F.max("s").alias("similarity"), F.count("*").alias("n_tokens"))

@@ -28,11 +28,14 @@ def attribute_table(nodes: DataFrame) -> DataFrame:
     return nodes.where("kind = 'attribute'").select(F.col("node_id").alias("attr_id"), "relation", name.alias("name"), "type_class")
 
 
-def metadata_scores(attrs: DataFrame) -> DataFrame:
-    """All pairs of attributes of different relations, ``new_attr < old_attr``, with the metadata confidence."""
+def metadata_scores(attrs: DataFrame, new: str | None = None) -> DataFrame:
+    """All pairs of attributes of different relations, ``new_attr < old_attr``, with the metadata confidence; with ``new``
+    only those with an attribute of this relation."""
     a = attrs.select(*[F.col(c).alias(f"{c}_a") for c in attrs.columns])
     b = attrs.select(*[F.col(c).alias(f"{c}_b") for c in attrs.columns])
     df = a.join(F.broadcast(b), (F.col("attr_id_a") < F.col("attr_id_b")) & (F.col("relation_a") != F.col("relation_b")))  # metadata-sized
+    if new is not None:
+        df = df.where((F.col("relation_a") == new) | (F.col("relation_b") == new))
     na, nb = F.col("name_a"), F.col("name_b")
     name = (dice(trigrams(na), trigrams(nb)) + edit_similarity(na, nb)) / 2
     sub = longest_common(na, nb) / F.greatest(F.length(na), F.length(nb), F.lit(1))

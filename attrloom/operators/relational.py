@@ -224,13 +224,25 @@ def json_functions(s, d):
     return e.select("event_id", j["k"].alias("k"), F.variant_get(F.parse_json("props"), "$.k", "int").alias("v"), F.get_json_object(F.to_json(F.struct(j["k"].alias("k"))), "$.k").alias("back"))
 
 
+#: Query vectors that one broadcast holds: 4,096 of 64 numbers are 2 MB.
+QUERY_BLOCK = 4096
+
+
 def vector_nearest(s, d):
-    """The nearest other vector by cosine for vectors divisible by 50: a stated query set against all, broadcast as it has a fixed bound."""
+    """The nearest other vector by cosine for vectors divisible by 20: a stated query set against all, broadcast where it is
+    one block, else in blocks that each row meets by number."""
     e = _t(s, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
     e = e.withColumn("norm", F.sqrt(F.aggregate(F.transform("v", lambda x: x * x), F.lit(0.0), lambda a, b: a + b)))
-    q = e.where("vec_id % 50 = 0").toDF("query", "qv", "qn")
+    q = e.where("vec_id % 20 = 0").toDF("query", "qv", "qn")
+    blocks = -(-q.count() // QUERY_BLOCK)
     dot = F.aggregate(F.zip_with("v", "qv", lambda a, b: a * b), F.lit(0.0), lambda a, b: a + b)
-    c = e.join(F.broadcast(q), F.col("vec_id") != F.col("query")).select("query", "vec_id", F.round(dot / (F.col("norm") * F.col("qn")), 9).alias("cosine"))
+    if blocks <= 1:
+        pairs = e.join(F.broadcast(q), F.col("vec_id") != F.col("query"))
+    else:
+        rows = e.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).withColumn("part", F.pmod(F.xxhash64("vec_id"), F.lit(64)))
+        asked = q.withColumn("block", F.pmod(F.xxhash64("query"), F.lit(blocks)).cast("int")).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(63))))
+        pairs = rows.join(asked, ["block", "part"]).where("vec_id != query")
+    c = pairs.select("query", "vec_id", F.round(dot / (F.col("norm") * F.col("qn")), 9).alias("cosine"))
     return c.groupBy("query").agg(F.max(F.struct("cosine", (-F.col("vec_id")).alias("i"))).alias("m")).select("query", (-F.col("m.i")).alias("nearest"), F.col("m.cosine").alias("cosine"))
 
 
@@ -346,7 +358,7 @@ ORACLE = {
     "ops_array_functions": "SELECT item_id, len(w)::INT AS n, list_sum(list_transform(w, lambda x: length(x)))::INT AS chars, array_to_string(list_sort(w)[1:3], ' ') AS first, list_contains(w, 'that') AS has FROM (SELECT item_id, list_distinct(list_transform(list_filter(string_split_regex(text, '[^a-zA-Z]+'), lambda x: length(x) > 3), lambda x: lower(x))) AS w FROM benchmark)",
     "ops_map_functions": "SELECT doc_id, concat_ws(',', CASE WHEN quality > 0 THEN 'q' END, CASE WHEN toxic > 0 THEN 't' END) AS keys, coalesce(quality + CASE WHEN quality > 0 THEN quality * 10 ELSE 0 END, -1)::INT AS q FROM labels",
     "ops_json_functions": "SELECT event_id, CAST(props->>'$.k' AS INT) AS k, CAST(props->>'$.k' AS INT) AS v, props->>'$.k' AS back FROM events",
-    "ops_vector_nearest": f"WITH e AS (SELECT vec_id, embedding::DOUBLE[] AS v FROM embeddings), n AS (SELECT vec_id, v, sqrt(list_sum(list_transform(v, lambda x: x * x))) AS s FROM e), c AS (SELECT b.vec_id AS query, a.vec_id AS i, round({_DOT} / (a.s * b.s), 9) AS cosine FROM n a JOIN n b ON b.vec_id % 50 = 0 AND a.vec_id <> b.vec_id) SELECT query, i AS nearest, cosine FROM c QUALIFY row_number() OVER (PARTITION BY query ORDER BY cosine DESC, i) = 1",
+    "ops_vector_nearest": f"WITH e AS (SELECT vec_id, embedding::DOUBLE[] AS v FROM embeddings), n AS (SELECT vec_id, v, sqrt(list_sum(list_transform(v, lambda x: x * x))) AS s FROM e), c AS (SELECT b.vec_id AS query, a.vec_id AS i, round({_DOT} / (a.s * b.s), 9) AS cosine FROM n a JOIN n b ON b.vec_id % 20 = 0 AND a.vec_id <> b.vec_id) SELECT query, i AS nearest, cosine FROM c QUALIFY row_number() OVER (PARTITION BY query ORDER BY cosine DESC, i) = 1",
     "ops_null_handling": "SELECT c_custkey, CASE WHEN c_acctbal > 0 THEN c_acctbal ELSE 0.0 END AS filled, CASE WHEN c_acctbal > 0 THEN 'has' ELSE 'none' END AS state, nullif(c_custkey % 2, 0) AS odd FROM customer",
     "ops_subqueries": "SELECT o_orderkey FROM orders o WHERE o_totalprice > (SELECT avg(i.o_totalprice) FROM orders i WHERE i.o_custkey = o.o_custkey) AND EXISTS (SELECT 1 FROM customer c WHERE c.c_custkey = o.o_custkey AND c.c_mktsegment = 'BUILDING') AND o_orderpriority IN (SELECT max(o_orderpriority) FROM orders)",
     "ops_lateral": "SELECT n_name, max(c_acctbal) AS most FROM nation LEFT JOIN customer ON c_nationkey = n_nationkey GROUP BY n_nationkey, n_name",

@@ -90,9 +90,10 @@ def to_dataframe(plan: ConjunctivePlan, load: Loader) -> DataFrame:
 
 
 def to_sql(plan: ConjunctivePlan) -> str:
-    """The plan as SQL text."""
+    """The plan as SQL text; keywords are quoted, so that they stay text."""
+    quoted = lambda x: "'" + x.replace("'", "''") + "'"
     token = lambda x: f"list_concat(string_split_regex(lower({x}), '\\s+'), string_split_regex(lower({x}), '[^a-z0-9]+'))"
-    where = [f"{a} = {b}" for a, b in plan.joins] + [f"list_contains({token(a)}, '{k.lower()}')" for a, k in plan.selections]
+    where = [f"{a} = {b}" for a, b in plan.joins] + [f"list_contains({token(a)}, {quoted(k.lower())})" for a, k in plan.selections]
     return f"SELECT {', '.join(f'{a} AS {label(a)}' for a in plan.select)} FROM {', '.join(plan.atoms)}" + (f" WHERE {' AND '.join(where)}" if where else "")
 
 

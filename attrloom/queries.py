@@ -52,7 +52,7 @@ def associations(s, d):
 
 
 def _values(s, d):
-    return keywords.short_values(s, d, GOLD9)
+    return keywords.keyword_values(s, d, GOLD9)
 
 
 def _labels(s, d):
@@ -258,6 +258,35 @@ def averaged(s, d):
     return matchers.averaged(_both(s, d), ["meta", "jaccard"]).withColumn("confidence", F.round("confidence", 9))
 
 
+def _propagated(s, d, y):
+    return matchers.to_alignments(matchers.propagate_from(s, values.hashed_signatures(s, d, GOLD9)), y).select(*matchers.CONTRACT)
+
+
+def _learned_pair(s, d):
+    """Proposals of the two matchers that feedback combines: metadata and propagation."""
+    m = matchers.top_y(metadata_pairwise(s, d), 2).where(f"confidence >= {workloads.CONFIDENT}").select(*matchers.CONTRACT)
+    return matchers.undirected(m.unionByName(_propagated(s, d, 2)))
+
+
+def stacked_propagation(s, d):
+    return matchers.stacked(_learned_pair(s, d), ["meta", "prop"]).withColumns({"meta": F.round("meta", 6), "prop": F.round("prop", 9)})
+
+
+def averaged_propagation(s, d):
+    return matchers.averaged(_learned_pair(s, d), ["meta", "prop"]).withColumn("confidence", F.round("confidence", 9))
+
+
+def accuracy_of_average_propagation(s, d):
+    return metrics.prf(matchers.averaged(_learned_pair(s, d), ["meta", "prop"]), metrics.gold(s))
+
+
+def accuracy_propagation(y):
+    def run(s, d):
+        return metrics.prf(matchers.undirected(_propagated(s, d, y)), metrics.gold(s))
+
+    return run
+
+
 def accuracy_of_average(s, d):
     return metrics.prf(matchers.averaged(_both(s, d), ["meta", "jaccard"]), metrics.gold(s))
 
@@ -465,6 +494,10 @@ METHODS = {
     "matchers_stacked": stacked,
     "matchers_averaged": averaged,
     "accuracy_averaged": accuracy_of_average,
+    "matchers_stacked_propagation": stacked_propagation,
+    "matchers_averaged_propagation": averaged_propagation,
+    "accuracy_averaged_propagation": accuracy_of_average_propagation,
+    **{f"accuracy_propagation_y{y}": accuracy_propagation(y) for y in (1, 2, 5)},
     **{f"accuracy_metadata_y{y}": accuracy_metadata(y) for y in (1, 2, 5)},
     **{f"accuracy_overlap_y{y}": accuracy_overlap(y) for y in (1, 2, 5)},
     "curve_metadata": curve_of_metadata,
@@ -495,7 +528,7 @@ QUERIES = METHODS | relational.QUERIES | streams.QUERIES
 
 # ---- SQL -------------------------------------------------------------------------------------------------------------
 
-_SHORT, _LAB = fixed.short_values_sql(), fixed.labels_sql()
+_SHORT, _LAB = fixed.keyword_values_sql(), fixed.labels_sql()
 _ASKED = "(VALUES " + ", ".join(f"('{w}')" for w in WORDS) + ") AS q(keyword)"
 _TOK = fixed.TOKENS.format("value")
 _TFIDF = f"""
@@ -560,6 +593,15 @@ _MEAN = f"SELECT a, b, sum(confidence) / 2 AS confidence FROM ({_TWO}) GROUP BY
 _PROP = fixed.propagation_sql()
 
 
+def _aligned(y: int) -> str:
+    ranked = f"SELECT *, row_number() OVER (PARTITION BY node_id ORDER BY round(score, 12) DESC, label) AS rank FROM ({_PROP}) WHERE node_id <> label AND (split_part(node_id, '.', 1) <> split_part(label, '.', 1) OR label = '(none)')"
+    return f"SELECT node_id AS new_attr, label AS old_attr, 'prop' AS matcher, score AS confidence FROM ({ranked}) WHERE rank <= {y} AND label <> '(none)'"
+
+
+_PAIR = _undirected(f"SELECT new_attr, old_attr, matcher, confidence FROM ({_top(_PAIRWISE, 2)}) WHERE confidence >= {workloads.CONFIDENT} UNION ALL SELECT * FROM ({_aligned(2)})")
+_PAIR_MEAN = f"SELECT a, b, sum(confidence) / 2 AS confidence FROM ({_PAIR}) GROUP BY ALL"
+
+
 def _prop(**how) -> str:
     return f"SELECT node_id, label, round(score, 9) AS score FROM ({fixed.propagation_sql(**how)}) WHERE round(score, 9) > 0"
 
@@ -610,6 +652,10 @@ ORACLE = {
     "matchers_stacked": f"SELECT a, b, round(max(confidence) FILTER (WHERE matcher = 'meta'), 6) AS meta, round(max(confidence) FILTER (WHERE matcher = 'jaccard'), 6) AS jaccard FROM ({_TWO}) GROUP BY ALL",
     "matchers_averaged": f"SELECT a, b, round(confidence, 9) AS confidence FROM ({_MEAN})",
     "accuracy_averaged": _prf(_MEAN),
+    "matchers_stacked_propagation": f"SELECT a, b, round(max(confidence) FILTER (WHERE matcher = 'meta'), 6) AS meta, round(max(confidence) FILTER (WHERE matcher = 'prop'), 9) AS prop FROM ({_PAIR}) GROUP BY ALL",
+    "matchers_averaged_propagation": f"SELECT a, b, round(confidence, 9) AS confidence FROM ({_PAIR_MEAN})",
+    "accuracy_averaged_propagation": _prf(_PAIR_MEAN),
+    **{f"accuracy_propagation_y{y}": _prf(_undirected(_aligned(y))) for y in (1, 2, 5)},
     **{f"accuracy_metadata_y{y}": _prf(_undirected(f"SELECT * EXCLUDE rank FROM ({_top(_CONFIDENT, y)})")) for y in (1, 2, 5)},
     **{f"accuracy_overlap_y{y}": _prf(_undirected(f"SELECT * EXCLUDE rank FROM ({_top(_OVER, y)})")) for y in (1, 2, 5)},
     "curve_metadata": f"""WITH s AS (SELECT confidence, count(*) AS n, count(g.a) AS h FROM ({_undirected(f'SELECT * EXCLUDE rank FROM ({_top(_PAIRWISE, 2)})')}) e LEFT JOIN {_GOLD} USING (a, b) GROUP BY 1)
