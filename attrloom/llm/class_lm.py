@@ -26,6 +26,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -46,6 +47,15 @@ BLOCK_BYTES = 16_000_000
 END = np.uint64(0xE5D0F7E57)
 
 
+def _packed(tokens: np.ndarray) -> bytes:
+    """Numbers by rank, compressed byte by byte: the higher bytes are mostly 0."""
+    return zstandard.compress(tokens.astype("<u4").view(np.uint8).reshape(-1, 4).T.tobytes(), 3)
+
+
+def _unpacked(data: bytes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(zstandard.decompress(data), np.uint8).reshape(4, -1).T).view("<u4").ravel()
+
+
 def _blocks(batches):
     """Texts as numbers of the block's words. A block ends before it has more than ``BLOCK_BYTES`` of text."""
     words, task, k = Words(), TaskContext.get().partitionId(), 0
@@ -69,7 +79,7 @@ def _blocks(batches):
                 "ids": pa.array([ids], pa.list_(pa.int64())),
                 "held": pa.array([np.concatenate([x[3] for x in held]).tolist()], pa.list_(pa.bool_())),
                 "n": pa.array([n.astype(np.int64).tolist()], pa.list_(pa.int64())),
-                "tokens": pa.array([tokens.tobytes()], pa.binary()),
+                "tokens": pa.array([_packed(tokens)], pa.binary()),
                 "words": pa.array([names[rank].tobytes()], pa.binary()),
                 "counts": pa.array([c.tobytes()], pa.binary()),
             }
@@ -180,7 +190,7 @@ def _words(row: dict, state: pa.Table, start: Start, parts: int):
 def _trained(row: dict, cls: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Of a block's training texts, one after the other: the tokens, their classes, and the classes before and after."""
     n, held = np.array(row["n"], np.int64), np.array(row["held"], bool)
-    tokens = np.frombuffer(row["tokens"], np.uint32)[np.repeat(~held, n)].astype(np.int64)
+    tokens = _unpacked(row["tokens"])[np.repeat(~held, n)].astype(np.int64)
     now = cls[tokens]
     # each text ends with the end, which also stands before the first
     before, after = np.empty_like(now), np.empty_like(now)
@@ -344,7 +354,7 @@ def _encoder(start: Start, m: int, discount: float, parts: int):
         for row in left.to_pylist():
             names, total, cls = _words(row, state, start, parts)
             symbol = np.where((total == 1) & (names != int(END)), cls + m, cls)
-            tokens = np.frombuffer(row["tokens"], np.uint32)
+            tokens = _unpacked(row["tokens"])
             at = np.concatenate(([0], np.cumsum(row["n"])[:-1]))
             add = lambda x: np.add.reduceat(x[tokens], at)
             known = np.log10(np.where(total > 0, total - discount, 1.0))
@@ -511,7 +521,8 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
         return out.reshape(size, size)
 
     now = totals.where("block >= 0")
-    start.of = exchange(summed(with_blocks(now, _pairs(start, parts), "k long, n long"), start.size), start.free)
+    pairs = saved(with_blocks(now, _pairs(start, parts), "k long, n long").groupBy("k").agg(F.sum("n").alias("n")))
+    start.of = exchange(summed(pairs, start.size), start.free)
     m = int(start.of.max()) + 1
     state, was, last, given = None, -np.inf, None, totals
     while True:
