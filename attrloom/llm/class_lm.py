@@ -47,13 +47,15 @@ BLOCK_BYTES = 16_000_000
 END = np.uint64(0xE5D0F7E57)
 
 
-def _packed(tokens: np.ndarray) -> bytes:
-    """Numbers by rank, compressed byte by byte: the higher bytes are mostly 0."""
-    return zstandard.compress(tokens.astype("<u4").view(np.uint8).reshape(-1, 4).T.tobytes(), 3)
+def _packed(numbers: np.ndarray, kind: str) -> bytes:
+    """Numbers compressed byte by byte: the higher bytes are mostly 0."""
+    x = np.ascontiguousarray(numbers, kind)
+    return zstandard.compress(x.view(np.uint8).reshape(-1, x.itemsize).T.tobytes(), 3)
 
 
-def _unpacked(data: bytes) -> np.ndarray:
-    return np.ascontiguousarray(np.frombuffer(zstandard.decompress(data), np.uint8).reshape(4, -1).T).view("<u4").ravel()
+def _unpacked(data: bytes, kind: str) -> np.ndarray:
+    size = np.dtype(kind).itemsize
+    return np.ascontiguousarray(np.frombuffer(zstandard.decompress(data), np.uint8).reshape(size, -1).T).view(kind).ravel()
 
 
 def _blocks(batches):
@@ -79,7 +81,7 @@ def _blocks(batches):
                 "ids": pa.array([ids], pa.list_(pa.int64())),
                 "held": pa.array([np.concatenate([x[3] for x in held]).tolist()], pa.list_(pa.bool_())),
                 "n": pa.array([n.astype(np.int64).tolist()], pa.list_(pa.int64())),
-                "tokens": pa.array([_packed(tokens)], pa.binary()),
+                "tokens": pa.array([_packed(tokens, "<u4")], pa.binary()),
                 "words": pa.array([names[rank].tobytes()], pa.binary()),
                 "counts": pa.array([c.tobytes()], pa.binary()),
             }
@@ -140,7 +142,7 @@ def _totals(table: pa.Table) -> pa.Table:
     np.add.at(total, ids, c)
     part, ends = table.column("part")[0].as_py(), np.cumsum([0, *map(len, ws)])
     rows = [
-        (part, block, ids[a:b].astype(np.uint32).tobytes(), total[ids[a:b]].tobytes(), None, None, None, None, None)
+        (part, block, _packed(ids[a:b], "<u4"), _packed(total[ids[a:b]], "<i8"), None, None, None, None, None)
         for block, a, b in zip(table.column("block").to_pylist(), ends, ends[1:], strict=False)
     ]
     top = np.flatnonzero((total > 0) & (names != int(END)))
@@ -181,16 +183,16 @@ def _words(row: dict, state: pa.Table, start: Start, parts: int):
     total, cls, chosen = np.zeros(len(names), np.int64), np.zeros(len(names), np.int64), False
     for p, c, k in zip(*(state.column(x).to_pylist() for x in ("part", "c", "cls")), strict=True):
         at = order[cuts[p] : cuts[p + 1]]
-        total[at] = np.frombuffer(c, np.int64)
+        total[at] = _unpacked(c, "<i8")
         if k is not None:
-            cls[at], chosen = np.frombuffer(k, np.uint8), True
+            cls[at], chosen = _unpacked(k, "u1"), True
     return names, total, cls if chosen else start.of[start.symbols(names, total)]
 
 
 def _trained(row: dict, cls: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Of a block's training texts, one after the other: the tokens, their classes, and the classes before and after."""
     n, held = np.array(row["n"], np.int64), np.array(row["held"], bool)
-    tokens = _unpacked(row["tokens"])[np.repeat(~held, n)].astype(np.int64)
+    tokens = _unpacked(row["tokens"], "<u4")[np.repeat(~held, n)].astype(np.int64)
     now = cls[tokens]
     # each text ends with the end, which also stands before the first
     before, after = np.empty_like(now), np.empty_like(now)
@@ -241,7 +243,7 @@ def _contexts(start: Start, m: int, parts: int):
             for p, (a, b) in enumerate(zip(cuts, cuts[1:], strict=False)):
                 if b > a:
                     x, y, at = ends[a], ends[b], order[a:b]
-                    rows.append((p, row["block"], ids[p], total[at].tobytes(), cls[at].astype(np.uint8).tobytes(), sizes[a:b].tobytes(), sides[x:y].tobytes(), n[x:y].tobytes()))
+                    rows.append((p, row["block"], ids[p], _packed(total[at], "<i8"), _packed(cls[at], "u1"), _packed(sizes[a:b], "<u2"), _packed(sides[x:y], "u1"), _packed(n[x:y], "<u4")))
         return _rows(BESIDE, rows)
 
     return run
@@ -275,7 +277,7 @@ def _kinds(m: int):
 
 def _state(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Numbers, totals and classes of a part's words, block by block."""
-    return tuple(np.concatenate([np.frombuffer(x, kind) for x in table.column(k).to_pylist()]).astype(np.int64) for k, kind in (("ids", np.uint32), ("c", np.int64), ("cls", np.uint8)))
+    return tuple(np.concatenate([_unpacked(x, kind) for x in table.column(k).to_pylist()]).astype(np.int64) for k, kind in (("ids", "<u4"), ("c", "<i8"), ("cls", "u1")))
 
 
 def _named(start: Start, parts: int):
@@ -314,7 +316,7 @@ def _moves(table: np.ndarray):
 
     def run(beside: pa.Table) -> pa.Table:
         ids, c, cls = _state(beside)
-        sizes, sides, counts = (np.concatenate([np.frombuffer(x, kind) for x in beside.column(k).to_pylist()]) for k, kind in (("sizes", np.uint16), ("sides", np.uint8), ("counts", np.uint32)))
+        sizes, sides, counts = (np.concatenate([_unpacked(x, kind) for x in beside.column(k).to_pylist()]) for k, kind in (("sizes", "<u2"), ("sides", "u1"), ("counts", "<u4")))
         word = np.repeat(ids, sizes)
         order = np.argsort(word, kind="stable")
         word, sides, counts = word[order], sides[order], counts[order]
@@ -332,12 +334,12 @@ def _moves(table: np.ndarray):
             moved = (has[a:b] < m - 2) & (total[a:b] > 0) & (more > 1e-9)
             to[a:b][moved] = best[moved]
             gain += float(more[moved].sum())
-        ends = np.cumsum([0, *(len(x) // 4 for x in beside.column("ids").to_pylist())])
-        chosen = to[ids].astype(np.uint8)
+        ends = np.cumsum([0, *(len(_unpacked(x, "u1")) for x in beside.column("cls").to_pylist())])
+        chosen = to[ids]
         return _rows(
             STATE,
             [
-                (p, block, i, t, chosen[a:b].tobytes(), gain if a == 0 else 0.0)
+                (p, block, i, t, _packed(chosen[a:b], "u1"), gain if a == 0 else 0.0)
                 for p, block, i, t, a, b in zip(*(beside.column(k).to_pylist() for k in ("part", "block", "ids", "c")), ends, ends[1:], strict=False)
             ],
         )
@@ -354,7 +356,7 @@ def _encoder(start: Start, m: int, discount: float, parts: int):
         for row in left.to_pylist():
             names, total, cls = _words(row, state, start, parts)
             symbol = np.where((total == 1) & (names != int(END)), cls + m, cls)
-            tokens = _unpacked(row["tokens"])
+            tokens = _unpacked(row["tokens"], "<u4")
             at = np.concatenate(([0], np.cumsum(row["n"])[:-1]))
             add = lambda x: np.add.reduceat(x[tokens], at)
             known = np.log10(np.where(total > 0, total - discount, 1.0))
@@ -524,26 +526,25 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
     pairs = saved(with_blocks(now, _pairs(start, parts), "k long, n long").groupBy("k").agg(F.sum("n").alias("n")))
     start.of = exchange(summed(pairs, start.size), start.free)
     m = int(start.of.max()) + 1
-    state, was, last, given = None, -np.inf, None, totals
+    state, was, given = None, -np.inf, totals
     while True:
         beside = saved(with_blocks(now, _contexts(start, m, parts), BESIDE), compression="zstd")
         dropped(given)
         table = summed(beside.where("part = -1").select("counts").mapInArrow(_tables(m), "k long, n long"), m)
         new = likelihood(table)
-        if last is not None and new < was + GAIN * n:
-            if new < was:  # the sweep made it worse: the classes before it stay
-                dropped(beside)
-                break
-            dropped(last)
-            state = beside.where("part >= 0").select("part", "block", "ids", "c", "cls")
+        if new < was:  # the sweep made it worse: the classes before it stay
+            dropped(beside)
             break
-        state = beside.where("part >= 0").select("part", "block", "ids", "c", "cls")
-        now = given = saved(beside.where("part >= 0").groupBy("part").applyInArrow(_moves(table), STATE), compression="zstd")
-        if last is not None:
-            dropped(last)
-        last, was = beside, new
-        if not now.agg(F.sum("gain").alias("g")).first()["g"]:
+        enough = state is not None and new < was + GAIN * n
+        if state is not None:
+            dropped(state)
+        state = saved(beside.where("part >= 0").select("part", "block", "ids", "c", "cls"))
+        if not enough:
+            now = given = saved(beside.where("part >= 0").groupBy("part").applyInArrow(_moves(table), STATE))
+        dropped(beside)
+        if enough or not now.agg(F.sum("gain").alias("g")).first()["g"]:
             break
+        was = new
     shape = "doc_id long, held_out boolean, n_tokens long, base double, own double, n_known long, seq binary"
     coded = saved(with_blocks(state, _encoder(start, m, discount, parts), shape), compression="zstd")
     pairs = summed(coded.where("not held_out").select("seq").mapInArrow(_bigrams(2 * m, m - 1), "k long, n long"), 2 * m)
