@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from attrloom.llm.common import dropped, read, saved, shared_dir, written
+from attrloom.llm.common import bucket_number, bucketed, dropped, read, saved
 from attrloom.llm.hashing import Words, bounds, pieces
 
 FOLDS, HELD_OUT = 7, 2
@@ -43,6 +43,8 @@ BANDS = 40
 PART_WORDS, LEAST_PARTS = 500_000, 24
 PRIOR = 5.0
 BLOCK_BYTES = 16_000_000
+#: Bytes of input for each bucket of blocks.
+BUCKET_BYTES = 128_000_000
 #: The end of a text as a word; no other word has this number but by chance.
 END = np.uint64(0xE5D0F7E57)
 
@@ -217,20 +219,33 @@ def _pairs(start: Start, parts: int):
     return run
 
 
+def _class_pairs(start: Start, m: int, parts: int):
+    """Bigrams of classes, a table for each block."""
+
+    def run(left: pa.Table, state: pa.Table) -> pa.Table:
+        rows = []
+        for row in left.to_pylist():
+            _, _, cls = _words(row, state, start, parts)
+            _, now, before, _ = _trained(row, cls)
+            rows.append((np.bincount(before * m + now, minlength=m * m).astype(np.int64).tobytes(),))
+        return _rows("counts binary", rows)
+
+    return run
+
+
 BESIDE = "part long, block long, ids binary, c binary, cls binary, sizes binary, sides binary, counts binary"
 
 
 def _contexts(start: Start, m: int, parts: int):
     """For each word of a block, how often each class stands before and after it (a class after it counts from ``m``), a row
-    for each part. Part -1 has the block's bigrams of classes. The end has none."""
+    for each part. The end has none."""
 
     def run(left: pa.Table, state: pa.Table) -> pa.Table:
         rows = []
         for row in left.to_pylist():
             names, total, cls = _words(row, state, start, parts)
             order, cuts = _parted(names, parts)
-            tokens, now, before, after = _trained(row, cls)
-            rows.append((-1, row["block"], None, None, None, None, None, np.bincount(before * m + now, minlength=m * m).astype(np.int64).tobytes()))
+            tokens, _, before, after = _trained(row, cls)
             place = np.empty_like(order)
             place[order] = np.arange(len(order))
             inner = names[tokens] != int(END)
@@ -302,12 +317,12 @@ def smoothed(table: np.ndarray) -> np.ndarray:
     return (table + PRIOR * share) / (table.sum(1, keepdims=True) + PRIOR)
 
 
-STATE = "part long, block long, ids binary, c binary, cls binary, gain double"
+STATE = "part long, block long, ids binary, c binary, cls binary, old binary, gain double"
 
 
 def _moves(table: np.ndarray):
-    """For a part: its words get the class that makes their neighbours likeliest, if likelier than the one they have.
-    ``gain``, in the part's first row, is what that adds while the other words stay."""
+    """For a part: its words get the class that makes their neighbours likeliest, if likelier than the one they have
+    (``old``). ``gain``, in the part's first row, is what that adds while the other words stay."""
     m = len(table)
     move, size = np.log(smoothed(table)), table.sum(0)
     weights = np.concatenate((move, move.T))  # by class before, then by class after, for each class the word may have
@@ -339,8 +354,8 @@ def _moves(table: np.ndarray):
         return _rows(
             STATE,
             [
-                (p, block, i, t, _packed(chosen[a:b], "u1"), gain if a == 0 else 0.0)
-                for p, block, i, t, a, b in zip(*(beside.column(k).to_pylist() for k in ("part", "block", "ids", "c")), ends, ends[1:], strict=False)
+                (p, block, i, t, _packed(chosen[a:b], "u1"), old, gain if a == 0 else 0.0)
+                for p, block, i, t, old, a, b in zip(*(beside.column(k).to_pylist() for k in ("part", "block", "ids", "c", "cls")), ends, ends[1:], strict=False)
             ],
         )
 
@@ -499,10 +514,8 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
     fold = F.crc32(F.coalesce(i.cast("string"), F.lit(""))) % FOLDS
     rows = docs.select(i.cast("long").alias("doc_id"), (fold == HELD_OUT).alias("held"), F.col(text).alias("text"))
     shape = "block long, ids array<long>, held array<boolean>, n array<long>, tokens binary, words binary, counts binary"
-    spark = docs.sparkSession
-    path = f"{shared_dir(spark)}/b-{np.random.default_rng().integers(2**62):x}"
-    written(rows.mapInArrow(_blocks, shape), path, compression="zstd")
-    blocks = spark.read.schema(shape).parquet(path)
+    # each sweep meets the blocks twice, in place
+    blocks = bucketed(rows.mapInArrow(_blocks, shape), "block", bucket_number(docs, BUCKET_BYTES), compression="zstd")
     n_rows = blocks.agg(F.sum(F.octet_length("words") / 8).alias("n")).first()["n"] or 0
     parts = max(LEAST_PARTS, 1 + int(n_rows) // PART_WORDS)
     spread = blocks.select("block", "words", "counts").mapInArrow(_spread(parts), "part long, block long, w binary, c binary")
@@ -526,25 +539,22 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
     pairs = saved(with_blocks(now, _pairs(start, parts), "k long, n long").groupBy("k").agg(F.sum("n").alias("n")))
     start.of = exchange(summed(pairs, start.size), start.free)
     m = int(start.of.max()) + 1
-    state, was, given = None, -np.inf, totals
+    moved, was = None, -np.inf
     while True:
-        beside = saved(with_blocks(now, _contexts(start, m, parts), BESIDE), compression="zstd")
-        dropped(given)
-        table = summed(beside.where("part = -1").select("counts").mapInArrow(_tables(m), "k long, n long"), m)
+        table = summed(with_blocks(now, _class_pairs(start, m, parts), "counts binary").mapInArrow(_tables(m), "k long, n long"), m)
         new = likelihood(table)
         if new < was:  # the sweep made it worse: the classes before it stay
-            dropped(beside)
+            now = moved.withColumn("cls", F.col("old"))
+            break
+        if moved is not None and new < was + GAIN * n:
             break
-        enough = state is not None and new < was + GAIN * n
-        if state is not None:
-            dropped(state)
-        state = saved(beside.where("part >= 0").select("part", "block", "ids", "c", "cls"))
-        if not enough:
-            now = given = saved(beside.where("part >= 0").groupBy("part").applyInArrow(_moves(table), STATE))
-        dropped(beside)
-        if enough or not now.agg(F.sum("gain").alias("g")).first()["g"]:
+        then, moved = totals if moved is None else moved, saved(with_blocks(now, _contexts(start, m, parts), BESIDE).groupBy("part").applyInArrow(_moves(table), STATE))
+        now = moved
+        dropped(then)
+        if not now.agg(F.sum("gain").alias("g")).first()["g"]:
             break
         was = new
+    state = now.select("part", "block", "ids", "c", "cls")
     shape = "doc_id long, held_out boolean, n_tokens long, base double, own double, n_known long, seq binary"
     coded = saved(with_blocks(state, _encoder(start, m, discount, parts), shape), compression="zstd")
     pairs = summed(coded.where("not held_out").select("seq").mapInArrow(_bigrams(2 * m, m - 1), "k long, n long"), 2 * m)

@@ -35,15 +35,35 @@ def saved(df: DataFrame, **options: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def bucketed(df: DataFrame, key: str, buckets: int, **options: str) -> DataFrame:
+    """``df`` as a table in the shared folder, bucketed by ``key`` with a file a bucket: joins and groups by the key read it in
+    place, however often, without a shuffle of it."""
+    spark, name = df.sparkSession, f"b_{uuid.uuid4().hex}"
+    place = f"{shared_dir(spark)}/{name}"
+    _without_shuffles(spark, lambda: df.repartition(buckets, key).write.options(**options).option("path", place).bucketBy(buckets, key).saveAsTable(name))
+    return spark.table(name)
+
+
+def bucket_number(df: DataFrame, each: int) -> int:
+    """Buckets for what comes of ``df``: one for each ``each`` bytes of its input where the plan knows them, 100,000 at most,
+    and no fewer than a shuffle of the session has, as joins would else deal the table anew."""
+    least = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    return max(least, min(100_000, -(-size // each)) if size < 1 << 56 else 0)
+
+
 def written(df: DataFrame, path: str, **options: str) -> None:
     """Writes ``df`` as Parquet; the shuffles behind it, which no later plan reads, are removed when it is written."""
-    conf = df.sparkSession.conf
-    was = conf.get(SHUFFLES_GO, "false")
-    conf.set(SHUFFLES_GO, "true")
+    _without_shuffles(df.sparkSession, lambda: df.write.options(**options).parquet(path))
+
+
+def _without_shuffles(spark: SparkSession, write) -> None:
+    was = spark.conf.get(SHUFFLES_GO, "false")
+    spark.conf.set(SHUFFLES_GO, "true")
     try:
-        df.write.options(**options).parquet(path)
+        write()
     finally:
-        conf.set(SHUFFLES_GO, was)
+        spark.conf.set(SHUFFLES_GO, was)
 
 
 def dropped(*tables: DataFrame) -> None:
