@@ -204,35 +204,21 @@ def _trained(row: dict, cls: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.nda
     return tokens, now, before, after
 
 
-def _pairs(start: Start, parts: int):
-    """Bigrams of symbols, a block at a time."""
+def _pairs(start: Start, size: int, parts: int):
+    """Bigrams of classes, ``size`` of them, a block at a time; of symbols while each is a class of its own."""
 
     def run(left: pa.Table, state: pa.Table) -> pa.Table:
         out = []
         for row in left.to_pylist():
             _, _, cls = _words(row, state, start, parts)
             _, now, before, _ = _trained(row, cls)
-            out.append(np.unique(before * start.size + now, return_counts=True))
+            out.append(np.unique(before * size + now, return_counts=True))
         k, n = (np.concatenate(x) for x in zip(*out, strict=True)) if out else (np.empty(0, np.int64),) * 2
         return pa.table({"k": pa.array(k, pa.int64()), "n": pa.array(n, pa.int64())})
 
     return run
 
 
-def _class_pairs(start: Start, m: int, parts: int):
-    """Bigrams of classes, a table for each block."""
-
-    def run(left: pa.Table, state: pa.Table) -> pa.Table:
-        rows = []
-        for row in left.to_pylist():
-            _, _, cls = _words(row, state, start, parts)
-            _, now, before, _ = _trained(row, cls)
-            rows.append((np.bincount(before * m + now, minlength=m * m).astype(np.int64).tobytes(),))
-        return _rows("counts binary", rows)
-
-    return run
-
-
 BESIDE = "part long, block long, ids binary, c binary, cls binary, sizes binary, sides binary, counts binary"
 
 
@@ -264,20 +250,6 @@ def _contexts(start: Start, m: int, parts: int):
     return run
 
 
-def _tables(m: int):
-    """Sums of the blocks' bigrams of classes, a row for each that occurs."""
-
-    def run(batches):
-        table = np.zeros(m * m, np.int64)
-        for batch in batches:
-            for x in batch.column(0).to_pylist():
-                table += np.frombuffer(x, np.int64)
-        k = np.flatnonzero(table)
-        yield pa.RecordBatch.from_pydict({"k": k.astype(np.int64), "n": table[k]})
-
-    return run
-
-
 def _kinds(m: int):
     """How many words each class has, for a part."""
 
@@ -527,8 +499,8 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
     common = sums.select("ids", "c").mapInArrow(_commonest, "w long, c long").orderBy(F.desc("c"), "w").limit(SEEDS)
     start = Start(common.toPandas()["w"].to_numpy(np.int64))
 
-    def with_blocks(of: DataFrame, body, shape: str) -> DataFrame:
-        return blocks.groupBy("block").cogroup(of.select("part", "block", "ids", "c", "cls").groupBy("block")).applyInArrow(body, shape)
+    def with_blocks(of: DataFrame, body, shape: str, columns: tuple[str, ...] = ("held", "n", "tokens", "words")) -> DataFrame:
+        return blocks.select("block", *columns).groupBy("block").cogroup(of.select("part", "block", "ids", "c", "cls").groupBy("block")).applyInArrow(body, shape)
 
     def summed(pairs: DataFrame, size: int) -> np.ndarray:
         got, out = pairs.groupBy("k").agg(F.sum("n").alias("n")).toPandas(), np.zeros(size * size)
@@ -536,12 +508,12 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
         return out.reshape(size, size)
 
     now = totals.where("block >= 0")
-    pairs = saved(with_blocks(now, _pairs(start, parts), "k long, n long").groupBy("k").agg(F.sum("n").alias("n")))
+    pairs = saved(with_blocks(now, _pairs(start, start.size, parts), "k long, n long").groupBy("k").agg(F.sum("n").alias("n")))
     start.of = exchange(summed(pairs, start.size), start.free)
     m = int(start.of.max()) + 1
     moved, was = None, -np.inf
     while True:
-        table = summed(with_blocks(now, _class_pairs(start, m, parts), "counts binary").mapInArrow(_tables(m), "k long, n long"), m)
+        table = summed(with_blocks(now, _pairs(start, m, parts), "k long, n long"), m)
         new = likelihood(table)
         if new < was:  # the sweep made it worse: the classes before it stay
             now = moved.withColumn("cls", F.col("old"))
@@ -556,7 +528,7 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
         was = new
     state = now.select("part", "block", "ids", "c", "cls")
     shape = "doc_id long, held_out boolean, n_tokens long, base double, own double, n_known long, seq binary"
-    coded = saved(with_blocks(state, _encoder(start, m, discount, parts), shape), compression="zstd")
+    coded = saved(with_blocks(state, _encoder(start, m, discount, parts), shape, ("ids", "held", "n", "tokens", "words")), compression="zstd")
     pairs = summed(coded.where("not held_out").select("seq").mapInArrow(_bigrams(2 * m, m - 1), "k long, n long"), 2 * m)
     types = np.zeros(m)
     for r in state.groupBy("part").applyInArrow(_kinds(m), "k long, n long").groupBy("k").agg(F.sum("n").alias("n")).collect():
@@ -565,7 +537,7 @@ def fitted(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Fitted:
     model = Model(pairs[:m] + pairs[m:], start.free, types, discount, np.arange(m), pairs[m:].sum(0), v + 1)
     model.of = np.concatenate((model.of, model.of))
     model.end = m - 1
-    return Fitted(coded, with_blocks(state, _named(start, parts), "w long, c long, cls long").where("c > 0").distinct(), model, n, v)
+    return Fitted(coded, with_blocks(state, _named(start, parts), "w long, c long, cls long", ("words",)).where("c > 0").distinct(), model, n, v)
 
 
 def scored(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
