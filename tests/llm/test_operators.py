@@ -5,6 +5,8 @@ import itertools
 import math
 import random
 import re
+import textwrap
+from collections import Counter
 
 import pytest
 from pyspark.sql import functions as F
@@ -523,6 +525,51 @@ def test_licenses_and_inheritance(spark):
     assert {p: (r["license"], r["inherited"]) for p, r in got.items()} == want
 
 
+def test_licenses_of_headers_and_files(spark):
+    """Wrapped headers behind comment marks and whole licence texts, with a holder's name of their own."""
+    texts = dict((t, (n, s)) for n, t, s in license_scan.templates())
+    wrap = lambda s, mark, width=50: "\n".join(mark + x for x in textwrap.wrap(s, width))
+    holder = "Copyright (c) 2021 Some Body"
+    rows, want = [], {}
+    for i, (key, (name, text)) in enumerate(sorted(texts.items())):
+        if len(text.split()) < 12:
+            continue
+        for j, mark in enumerate(["# ", "// ", " * ", "-- ", ""]):
+            code = "int main() { return 0; }\nfor each of many words there is a line of code\n" * 20
+            path = f"r{i}-{j}/{'x.c' if mark else 'LICENSE'}"
+            rows.append((path, wrap(holder, mark) + "\n" + wrap(text, mark) + ("\n" + code if mark else "")))
+            want[path] = name
+    got = {r["path"]: r for r in license_scan.scanned(spark.createDataFrame(rows, "path string, text string")).collect()}
+    wrong = {p: (n, got[p]["own_license"], got[p]["own_score"]) for p, n in want.items() if got[p]["own_license"] != n and not (n == "BSD-3-Clause" and got[p]["own_license"] == "BSD-2-Clause")}
+    assert not wrong
+    assert all(got[p]["is_license_file"] == p.endswith("LICENSE") for p in want)
+
+
+def test_license_scores_by_brute_force(spark):
+    """Cosines of random units against dense vectors in Python."""
+    rng = random.Random(3)
+    rows = license_scan.templates()
+    split = lambda s: re.findall(license_scan.TERM, s.lower())
+    df = Counter(t for _, _, s in rows for t in set(split(s)))
+    idf = {t: math.log((len(rows) + 1) / (c + 1)) + 1 for t, c in df.items()}
+    weigh = lambda s: {t: c * idf.get(t, math.log(len(rows) + 1) + 1) for t, c in Counter(split(s)).items()}
+    norm = lambda v: math.sqrt(sum(x * x for x in v.values()))
+    vectors = [(n, weigh(s)) for n, _, s in rows]
+    units = []
+    for _ in range(150):
+        w = rng.choice(rows)[2].split()
+        units.append(" ".join(x if rng.random() < 0.8 else rng.choice(["other", "words", "license", "mit", "version"]) for x in w))
+    units = sorted(set(units))
+    got = {r["id"]: (r["license"], r["score"]) for r in license_scan.unit_licenses(spark.createDataFrame(list(enumerate(units)), "id long, unit string")).collect()}
+    for i, u in enumerate(units):
+        v = weigh(u)
+        best = min((-round(sum(x * t.get(k, 0) for k, x in v.items()) / norm(v) / norm(t), 7), n) for n, t in vectors)
+        if -best[0] >= license_scan.LEAST:
+            assert abs(got[i][1] + best[0]) < 1e-6, u
+        elif -best[0] < license_scan.LEAST - 1e-6:
+            assert i not in got
+
+
 # ---- all -------------------------------------------------------------------------------------------------------------
 
 
