@@ -11,6 +11,7 @@ from tests.test_oracles import norm
 #: Queries whose rows follow from what attributes hold.
 READING = [
     "catalog_nodes",
+    "containment_edges",
     # next
 ]
 
