@@ -12,6 +12,7 @@ from tests.test_oracles import norm
 READING = [
     "catalog_nodes",
     "containment_edges",
+    "key_edges",
     # next
 ]
 
