@@ -13,6 +13,7 @@ READING = [
     "catalog_nodes",
     "containment_edges",
     "key_edges",
+    "comparisons_exhaustive",
     # next
 ]
 
