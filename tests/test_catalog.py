@@ -14,6 +14,7 @@ READING = [
     "containment_edges",
     "key_edges",
     "comparisons_exhaustive",
+    "association_edges",
     # next
 ]
 
