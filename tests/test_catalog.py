@@ -15,6 +15,7 @@ READING = [
     "key_edges",
     "comparisons_exhaustive",
     "association_edges",
+    "accuracy_metadata_y1",
     # next
 ]
 
