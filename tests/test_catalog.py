@@ -16,6 +16,7 @@ READING = [
     "comparisons_exhaustive",
     "association_edges",
     "accuracy_metadata_y1",
+    "accuracy_metadata_y2",
     # next
 ]
 
