@@ -17,6 +17,7 @@ READING = [
     "association_edges",
     "accuracy_metadata_y1",
     "accuracy_metadata_y2",
+    "accuracy_metadata_y5",
     # next
 ]
 
