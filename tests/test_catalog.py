@@ -18,6 +18,7 @@ READING = [
     "accuracy_metadata_y1",
     "accuracy_metadata_y2",
     "accuracy_metadata_y5",
+    "confidence_bins",
     # next
 ]
 
