@@ -19,6 +19,7 @@ READING = [
     "accuracy_metadata_y2",
     "accuracy_metadata_y5",
     "confidence_bins",
+    "confidence_minmax",
     # next
 ]
 
