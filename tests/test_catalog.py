@@ -20,6 +20,7 @@ READING = [
     "accuracy_metadata_y5",
     "confidence_bins",
     "confidence_minmax",
+    "confidence_rank",
     # next
 ]
 
