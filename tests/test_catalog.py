@@ -21,7 +21,7 @@ READING = [
     "confidence_bins",
     "confidence_minmax",
     "confidence_rank",
-    # next
+    "curve_metadata",
 ]
 
 
